@@ -84,7 +84,7 @@ def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool):
             data, off = text_bytes(batch.column(1))
             for lo, hi in slices(off):
                 nodes, sizes, keys = [], [], []
-                for h in K.sets(K.words(data, off[lo : hi + 1], lower=True), k):
+                for h in K.sets(K.words(data, off[lo : hi + 1], fold=K.LOWER), k):
                     sizes.append(len(h))
                     nodes.append(node_of(h) if len(h) else None)
                     if with_keys:
@@ -106,7 +106,7 @@ def _set_maker(k: int):
         for batch in batches:
             data, off = text_bytes(batch.column(1))
             for lo, hi in slices(off):
-                sets = list(K.sets(K.words(data, off[lo : hi + 1], lower=True), k))
+                sets = list(K.sets(K.words(data, off[lo : hi + 1], fold=K.LOWER), k))
                 at = np.cumsum([0, *map(len, sets)])
                 held = pa.LargeListArray.from_arrays(at, np.concatenate(sets).view(np.int64)).cast(pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), held], ["node", "set"])

@@ -18,8 +18,11 @@ PIECE = 1 << 20
 
 _white = np.zeros(256, dtype=bool)
 _white[[9, 10, 11, 12, 13, 32]] = True
-_lower = np.arange(256, dtype=np.uint8)
-_lower[65:91] += 32
+#: Byte maps applied before words are cut: A-Z to a-z, and this with ASCII signs as blanks.
+LOWER = np.arange(256, dtype=np.uint8)
+LOWER[65:91] += 32
+LETTERS = LOWER.copy()
+LETTERS[[b for b in range(128) if not chr(b).isalnum()]] = 32
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -83,15 +86,11 @@ def bounds(d: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.n
     return start, np.flatnonzero(last) + 1, np.searchsorted(start, off)
 
 
-def words(data: np.ndarray, offsets: np.ndarray, lower: bool = False, hashes: bool = True) -> Words:
-    """Words of the texts data[offsets[i]:offsets[i+1]]; `lower` maps A-Z to a-z first."""
-    d = data[offsets[0] : offsets[-1]]
-    if lower:
-        d = _lower[d]
-    start, end, first = bounds(d, offsets - offsets[0])
+def span_hash(d: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Hash of each byte range; ranges ascend and don't overlap."""
     h = np.empty(len(start), dtype=np.uint64)
     lo = 0
-    while hashes and lo < len(start):
+    while lo < len(start):
         hi = max(lo + 1, int(np.searchsorted(end, start[lo] + PIECE, side="right")))
         a, b = start[lo], end[hi - 1]
         terms = _byte[d[a:b]]
@@ -102,6 +101,16 @@ def words(data: np.ndarray, offsets: np.ndarray, lower: bool = False, hashes: bo
         raw = (sums[e] - sums[s]) * powers(INVERSE, b - a)[s]
         h[lo:hi] = mix(raw + (e - s).astype(np.uint64) * U64(STEP))
         lo = hi
+    return h
+
+
+def words(data: np.ndarray, offsets: np.ndarray, fold: np.ndarray | None = None, hashes: bool = True) -> Words:
+    """Words of the texts data[offsets[i]:offsets[i+1]]; `fold` maps bytes first."""
+    d = data[offsets[0] : offsets[-1]]
+    if fold is not None:
+        d = fold[d]
+    start, end, first = bounds(d, offsets - offsets[0])
+    h = span_hash(d, start, end) if hashes else np.zeros(0, np.uint64)
     return Words(d, start, end, first, h)
 
 
