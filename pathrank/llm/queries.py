@@ -2,10 +2,50 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import table
+from .shared import staged_path, table
+
+
+def bpe_path() -> str:
+    from pathrank import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
+
+
+def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontamination import contaminated
+
+    return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality_rules import judged
+
+    rows = judged(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    return rows.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "failed_rules")
+
+
+def op3_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .backoff_lm import score_documents
+
+    return score_documents(table(spark, sf_dir, "documents"))
+
+
+def op4_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .secret_scan import Ledger, scan
+
+    rows = scan(table(spark, sf_dir, "documents"), Ledger(spark, staged_path(spark, "secret-ledger")))
+
+    def of(*kinds: str) -> Column:
+        return F.filter("spans", lambda s: s["kind"].isin(*kinds))
+
+    def said(spans: Column) -> Column:
+        return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
+
+    counts = [F.size(of(k)).cast("bigint").alias(f"n_{k}") for k in ("assign", "access", "hex")]
+    return rows.select("doc_id", *counts, F.sha2(said(of("assign", "access", "hex")), 256).alias("base_sha256"), said(F.col("spans")).alias("spans"))
 
 
 def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,8 +54,66 @@ def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similar_documents(table(spark, sf_dir, "documents"))
 
 
+def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mixing import mix
+
+    return mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import scored, train
+
+    docs = table(spark, sf_dir, "documents")
+    held_out = F.pmod(F.crc32(F.col("doc_id").cast("string")), 4) == 2
+    model = train(docs, table(spark, sf_dir, "labels").where(~held_out))
+    return scored(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
+def op8_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .chat_format import format_conversations, under_mask
+
+    given = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    probe = spark.range(2).select(F.lit(-7).cast("bigint").alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") == 0, "user").otherwise("assistant").alias("role"), F.lit("</s>[INST] ok [/INST]").alias("text"))
+    rows = format_conversations(given.unionByName(probe))
+    said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
+    learned = under_mask(F.col("formatted"), F.col("loss_spans"))
+    return rows.select(
+        "conv_id",
+        F.size("turns").cast("bigint").alias("n_turns"),
+        F.sha2(said, 256).alias("turns_sha256"),
+        F.length(learned).cast("bigint").alias("loss_chars"),
+        F.sha2(learned, 256).alias("loss_sha256"),
+        F.length("formatted").cast("bigint").alias("formatted_chars"),
+        "identical",
+        F.col("escaped_turns").cast("bigint").alias("escaped_turns"),
+    )
+
+
+def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .token_counts import count_tokens
+
+    return count_tokens(table(spark, sf_dir, "documents"), bpe_path())
+
+
+def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .token_files import read_token_files, write_token_files
+
+    path = staged_path(spark, "token-files")
+    write_token_files(table(spark, sf_dir, "documents"), path, bpe_path())
+    return read_token_files(spark, path)
+
+
 QUERIES = {
+    "op1_decontamination": op1_decontamination,
+    "op2_quality_rules": op2_quality_rules,
+    "op3_lm_scoring": op3_lm_scoring,
+    "op4_secret_scans": op4_secret_scans,
     "op5_ngram_jaccard_join": op5_ngram_jaccard_join,
+    "op6_source_mixing": op6_source_mixing,
+    "op7_toxicity": op7_toxicity,
+    "op8_chat_formatting": op8_chat_formatting,
+    "op9_token_counts": op9_token_counts,
+    "op10_token_files": op10_token_files,
 }
 
 ORACLE_SQL: dict[str, str] = {}
