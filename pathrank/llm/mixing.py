@@ -89,7 +89,7 @@ def fair_targets(sizes: list[int], weights: list[float], total: float, most: flo
                 target[i] = left * weights[i] / base
             break
         for i in over:
-            target[i] = most * sizes[i]
+            target[i] = float(most * sizes[i])
         left -= sum(target[i] for i in over)
         open_ = [i for i in open_ if i not in set(over)]
     return target
