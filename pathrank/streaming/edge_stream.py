@@ -18,7 +18,8 @@ EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string, valu
 def events(spark: SparkSession, sf_dir: str, schema: T.StructType | None = None) -> DataFrame:
     """The events table as a stream of its files."""
     path = f"{sf_dir}/events.parquet"
-    return spark.readStream.schema(schema or spark.read.parquet(path).schema).parquet(path[:-1] + "[t]")
+    rows = spark.readStream.schema(schema or spark.read.parquet(path).schema).parquet(path[:-1] + "[t]")
+    return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def edges(stream: DataFrame, late: str = "1 hour") -> DataFrame:
