@@ -7,10 +7,13 @@ per (size class, block, content): a set meets only lists of blocks that it equal
 skips every other block. An empty block is listed in pairs, which keeps the guarantee
 (two sets that agree only on empty blocks have two such blocks in common).
 
-Answers from a similar set. Within a list each set is compared with one pivot. Jaccard
-distance is a metric, so the pivot's answers settle most others: sets already joined
-through it need no comparison, and two sets whose distances to it differ by more than
-1 - threshold cannot be linked. Only what is left is compared, pair by pair.
+Answers from a similar set. Sets that share lists form families; in each the set that shares
+most is the base. A set is compared with its base alone, and the answer kept as the
+difference d to the base. Two sets then differ by |d1| + |d2| - 2 |d1 & d2| elements, so those
+linked with the base need no further comparison among themselves, two with small
+differences are linked without looking, and any other link needs a large overlap of the
+differences. Differences are short and mostly rare, so the prefixes of such overlaps, rarest
+element first, name few pairs; these are worked out exactly.
 
 Sets are compared by 64-bit hashes of their shingles; equal sets are one node.
 """
@@ -77,7 +80,7 @@ def node_of(h: np.ndarray) -> int:
     return int(K.mix(K.mix(h ^ U64(K.BASE)).sum(dtype=np.uint64, keepdims=True) + U64(len(h)))[0].astype(np.int64))
 
 
-def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool):
+def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool, with_text: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         classes = SizeClasses(num, den)
         for batch in batches:
@@ -96,6 +99,9 @@ def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool):
                     at = np.cumsum([0, *map(len, keys)])
                     out.append(pa.LargeListArray.from_arrays(at, np.concatenate(keys)).cast(pa.list_(pa.int64())))
                     names.append("keys")
+                if with_text:
+                    out.append(batch.column(1).slice(lo, hi - lo))
+                    names.append("text")
                 yield pa.RecordBatch.from_arrays(out, names)
 
     return run
@@ -114,27 +120,78 @@ def _set_maker(k: int):
     return run
 
 
-def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """pairs (a, b, ...) with `common`, the size of the intersection, and `either`, that of the union."""
-    a = sets.select(F.col("node").alias("a"), F.col("set").alias("set_a"))
-    b = sets.select(F.col("node").alias("b"), F.col("set").alias("set_b"))
-    both = pairs.join(a, "a").join(b, "b").withColumn("common", F.size(F.array_intersect("set_a", "set_b")).cast("bigint"))
-    return both.withColumn("either", F.size("set_a") + F.size("set_b") - F.col("common")).drop("set_a", "set_b")
-
-
-def _sized(pairs: DataFrame, nodes: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs whose sizes alone don't rule a link out."""
-    a = nodes.select(F.col("node").alias("a"), F.col("n_shingles").alias("n_a"))
-    b = nodes.select(F.col("node").alias("b"), F.col("n_shingles").alias("n_b"))
-    return pairs.join(a, "a").join(b, "b").where(F.least("n_a", "n_b") * den >= F.greatest("n_a", "n_b") * num)
+def _families(lists: DataFrame) -> DataFrame:
+    """(node, family, base): sets connected through lists, and the one of most shared places."""
+    pairs = lists.where("node <> pivot").select(F.col("node").alias("a"), F.col("pivot").alias("b")).distinct()
+    family = components(pairs, "join-family").withColumnRenamed("component", "family")
+    shared = lists.groupBy("node").agg(F.sum("members").alias("shared"))
+    placed = family.join(shared, "node")
+    base = placed.groupBy("family").agg(F.max_by("node", F.struct("shared", "node")).alias("base"))
+    return family.join(base, "family")
+
+
+def _differences(families: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """Per set: its difference to the base, the size of both, and whether it links with the base."""
+    own = families.join(sets, "node")
+    base = sets.select(F.col("node").alias("base"), F.col("set").alias("base_set"))
+    both = own.join(base, "base").withColumn("added", F.array_except("set", "base_set")).withColumn("gone", F.array_except("base_set", "set"))
+    common = F.size("set") - F.size("added")
+    return both.select(
+        "node",
+        "family",
+        "base",
+        F.size("set").cast("bigint").alias("n"),
+        (F.size("added") + F.size("gone")).cast("bigint").alias("far"),
+        (den * common >= num * (F.size("base_set") + F.size("added"))).alias("near"),
+        F.concat("added", "gone").alias("diff"),
+    ).withColumn("most", F.expr(f"cast(floor((n + floor(n * {den} / {num})) * {den - num} / {den + num}) as bigint)"))
+
+
+def _side(df: DataFrame, name: str, *columns: str) -> DataFrame:
+    return df.select("family", *[F.col(c).alias(f"{c}_{name}") for c in columns])
+
+
+def _links(found: DataFrame, num: int, den: int) -> DataFrame:
+    """Links (a, b) from differences: with the base, by their sizes alone, and by their overlap."""
+    allowed = f"(n_a + n_b - 2 * ceil({num} * (n_a + n_b) / {num + den}))"
+    direct = found.where("near and node <> base").select(F.col("node").alias("a"), F.col("base").alias("b"))
+    open_ = found.join(found.where("not near").select("family").distinct(), "family", "left_semi")
+
+    far = _side(open_.where("not near and far <= most"), "a", "node", "n", "far")
+    close = open_.where("far <= most")
+    told = close.where("near").groupBy("family", "n", "far").agg(F.min("node").alias("node"))  # the rest of them link with the base too
+    small = [
+        far.join(_side(told, "b", "node", "n", "far"), "family").where(f"far_a + far_b <= {allowed}"),
+        far.join(_side(close.where("not near"), "b", "node", "n", "far"), "family").where(f"node_a > node_b and far_a + far_b <= {allowed}"),
+    ]
+
+    tokens = open_.select("node", "family", "n", "far", "near", "most", F.explode("diff").alias("token"))
+    common = tokens.groupBy("family", "token").agg(F.count("*").alias("holders"))
+    ranked = tokens.join(common.where("holders > 1"), ["family", "token"], "left").withColumn("holders", F.coalesce("holders", F.lit(1)))
+    ranked = ranked.withColumn("rank", F.row_number().over(Window.partitionBy("node").orderBy("holders", "token")))
+    ranked = staged(ranked.where("rank <= most + 1 and holders > 1"), "join-prefixes")
+    large = ranked.select("family", "token", *[F.col(c).alias(f"{c}_a") for c in ("node", "n", "far", "near", "most")])
+    less = ranked.where("rank <= floor(most / 2) + 1").select("family", "token", *[F.col(c).alias(f"{c}_b") for c in ("node", "n", "far", "near", "most")])
+    fits = F.expr(
+        "(far_a > far_b or far_a = far_b and node_a > node_b) and far_a - far_b <= least(most_a, most_b) and not (near_a and near_b)"
+        f" and least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num}"
+    )
+    named = large.join(less, ["family", "token"]).where(fits).select("node_a", "n_a", "far_a", "node_b", "n_b", "far_b").distinct()
+    held = open_.select("node", "diff")
+    tried = named.join(held.select(F.col("node").alias("node_a"), F.col("diff").alias("diff_a")), "node_a").join(held.select(F.col("node").alias("node_b"), F.col("diff").alias("diff_b")), "node_b")
+    overlap = tried.where(f"far_a + far_b - 2 * size(array_intersect(diff_a, diff_b)) <= {allowed}")
+    out = direct
+    for part in (*small, overlap):
+        out = out.union(part.select(F.col("node_a").alias("a"), F.col("node_b").alias("b")))
+    return out.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
 
 def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id, n_shingles, component_id (smallest id reachable by links), n_links.
 
     Two documents link when den * |A & B| >= num * |A | B| for their sets of distinct
-    k-word shingles (A-Z in lower case). n_links counts the different sets found linked
-    with the document's own set; more links may follow from the component alone.
+    k-word shingles (A-Z in lower case). n_links counts the links found of
+    the document's own set with different sets; sets linked with one base may have more.
     Null and empty texts: n_shingles 0, own id, no links. Texts shorter than k words: one
     shingle, the whole sequence. Repeated rows are kept. An empty table gives no rows; other
     columns are ignored. Ids must be integers and are compared as such.
@@ -147,33 +204,19 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     once = signed.where("node is not null").groupBy("node").agg(F.first("keys").alias("keys"))
     listed = once.select("node", F.explode("keys").alias("key"))
     whole = Window.partitionBy("key")
-    lists = staged(listed.withColumn("pivot", F.min("node").over(whole)).withColumn("last", F.max("node").over(whole)).where("pivot < last").drop("last"), "join-lists")
+    seen = listed.withColumn("pivot", F.min("node").over(whole)).withColumn("members", F.count("*").over(whole))
+    lists = staged(seen.where("members > 1"), "join-lists")
+    families = staged(_families(lists), "join-families")
 
-    pairs = staged(_sized(lists.where("node <> pivot").select(F.col("node").alias("a"), F.col("pivot").alias("b")).distinct(), nodes, num, den).select("a", "b"), "join-pairs")
-    wanted = staged(pairs.select(F.col("a").alias("node")).union(lists.select("node")).distinct().join(nodes, "node").select(F.col("rep").alias(id_col), "node"), "join-wanted")
+    wanted = staged(families.select("node").join(nodes, "node").select(F.col("rep").alias(id_col), "node"), "join-wanted")
     side = F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted
     texts = named.join(side, id_col).select("node", "text")
-    if members.groupBy(id_col).count().where("count > 1").limit(1).count():  # repeated ids: one text of each set is enough
-        texts = texts.groupBy("node").agg(F.first("text").alias("text"))
+    if members.groupBy(id_col).count().where("count > 1").limit(1).count():  # repeated ids may stand for several texts
+        texts = named.mapInArrow(_signer(k, num, den, id_col, False, True), f"{id_col} bigint, n_shingles bigint, node bigint, text string").join(side.drop(id_col), "node").groupBy("node").agg(F.first("text").alias("text"))
     sets = staged(texts.mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
-
-    first = staged(_compared(pairs, sets), "join-first")
-    linked = F.expr(f"{den} * common >= {num} * either")
-    links = first.where(linked).select("a", "b")
-    joined = components(links, "join-round1")
-
-    comp = lists.join(joined, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    at = comp.join(first.select(F.col("a").alias("node"), F.col("b").alias("pivot"), (1 - F.col("common") / F.col("either")).alias("far")), ["node", "pivot"], "left")
-    at = at.withColumn("far", F.when(F.col("node") == F.col("pivot"), F.lit(0.0)).otherwise(F.col("far")))
-    spread = at.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
-    open_ = staged(at.join(spread, "key", "left_semi"), "join-open")
-    x = open_.select("key", "pivot", F.col("node").alias("a"), F.col("component").alias("c_a"), F.col("far").alias("f_a"))
-    y = open_.select("key", F.col("node").alias("b"), F.col("component").alias("c_b"), F.col("far").alias("f_b"))
-    slack = (den - num) / den + 1e-9
-    rest = x.join(y, "key").where("a > b and c_a <> c_b and b <> pivot").where(F.coalesce(F.abs(F.col("f_a") - F.col("f_b")) <= slack, F.lit(True)))
-    more = _compared(_sized(rest.select("a", "b").distinct(), nodes, num, den).select("a", "b"), sets).where(linked).select("a", "b")
-    links = staged(links.union(more).distinct(), "join-links")
-    final = components(links, "join-round2")
+    found = staged(_differences(families, sets, num, den), "join-differences")
+    links = staged(_links(found, num, den), "join-links")
+    final = components(links, "join-components")
 
     degree = links.select(F.col("a").alias("node")).union(links.select(F.col("b").alias("node"))).groupBy("node").agg(F.count("*").alias("n_links"))
     group = nodes.join(final, "node", "left").withColumn("component", F.coalesce("component", "node"))
