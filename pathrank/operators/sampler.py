@@ -13,7 +13,7 @@ from dataclasses import replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.draws import LENGTH, SOURCE, draw, draws
@@ -72,6 +72,13 @@ def _exhausted(front: DataFrame, slots: DataFrame, seed: int, backend: str) -> D
     return out.withColumns({"retry": F.lit(False), "used": F.lit(1), "branch": F.when(F.col("next").isNull(), "dead_end").otherwise("scan")})
 
 
+def _kept(frontier: DataFrame) -> tuple[DataFrame, int]:
+    """The staged frontier and how many walks go on, counted while it is written."""
+    seen = Observation()
+    out = staged(frontier.observe(seen, F.sum((~F.col("done")).cast("bigint")).alias("live")), "frontier")
+    return out, seen.get["live"] or 0
+
+
 def _relational(graph: SplitGraph, first: DataFrame, policy: Policy, seed: int, backend: str, restart: int, pattern, weighted: bool, allow_small_hubs: bool):
     """Yields the staged frontier after each superstep, finished walks included."""
     hubs = graph.hubs if graph.n_hubs else None
@@ -79,11 +86,11 @@ def _relational(graph: SplitGraph, first: DataFrame, policy: Policy, seed: int,
         hubs = F.broadcast(hubs)
     begin = first.select("walk", "len", F.array("source").alias("path"), F.col("source").alias("cur"), F.lit(0).alias("attempt"), "source")
     begin = with_hubs(begin, hubs).withColumns({"early": F.lit(False), "done": F.col("len") <= 1, "arrived": F.col("source"), "branch": F.lit("seed"), "used": F.lit(0), "shard": F.lit(0), "at": F.col("source")})
-    now = staged(begin, "frontier")
+    now, live_walks = _kept(begin)
     yield now
     columns = ["v", "shard", "d", "is_hub", "nb"] + (["kinds"] if pattern is not None else []) + (["weights"] if weighted else [])
     slots = graph.slots.select(columns)
-    while now.where("not done").limit(1).count():
+    while live_walks:
         live = now.where("not done").select(STATE)
         small = F.col("hd").isNotNull() & (F.col("hd") <= F.size("path")) if allow_small_hubs and policy.simple else F.lit(False)
         aimed = addressed(live.where(~small), seed, backend)
@@ -94,7 +101,7 @@ def _relational(graph: SplitGraph, first: DataFrame, policy: Policy, seed: int,
         picked = picked.select(keep)
         if allow_small_hubs and policy.simple:
             picked = picked.unionByName(_exhausted(live.where(small), slots, seed, backend).withColumn("shard", F.lit(0)).select(keep))
-        now = staged(settled(picked, hubs, seed, backend, restart), "frontier")
+        now, live_walks = _kept(settled(picked, hubs, seed, backend, restart))
         yield now
 
 
