@@ -95,7 +95,8 @@ def test_size_classes_hold_their_guarantee(num, den):
             if len(y) and den * common >= num * (len(x) + len(y) - common) and common < max(len(x), len(y)):
                 a, b = sorted((classes.of(len(x)), classes.of(len(y))))
                 assert b - a <= 1
-                assert np.intersect1d(block_keys(x, a, classes.blocks[a]), block_keys(y, a, classes.blocks[a])).size
+                (k, need), (j, other) = (block_keys(z, a, classes.blocks[a], classes.slack[a]) for z in (x, y))
+                assert len(np.intersect1d(k, j)) >= max(need, other)
 
 
 def test_token_counts_and_files(spark, docs, tmp_path):
