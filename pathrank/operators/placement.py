@@ -20,7 +20,7 @@ RANGE = 65_536
 
 @dataclass
 class SplitGraph:
-    slots: DataFrame  # v, shard, d, is_hub, nb [, kinds] [, weights]
+    slots: DataFrame  # v, shard, d, is_hub, nb [, kinds] [, weights] [, nb_hub]
     hubs: DataFrame  # v, d, shards, offset
     degrees: DataFrame  # v, d
     n: int
@@ -68,12 +68,15 @@ def indexed(both: DataFrame, *more: str) -> DataFrame:
     return ranged.withColumn("place", place).join(before, ["v", "part"]).select("v", "u", (F.col("before") + F.col("place")).alias("i"), *more)
 
 
-def split(edges: DataFrame, n: int, hub_degree: int = 64, shards: int | str = 16, offset: str = "rotating", cap: int = 65_536, kinds: DataFrame | None = None, weight: str | None = None, m: int | None = None) -> SplitGraph:
+def split(edges: DataFrame, n: int, hub_degree: int = 64, shards: int | str = 16, offset: str = "rotating", cap: int = 65_536, kinds: DataFrame | None = None, weight: str | None = None, m: int | None = None, hub_lookup: str = "broadcast") -> SplitGraph:
     """The split-hub graph of canonical edges on vertices 0..n-1.
 
     kinds (v, kind): kinds of the neighbours are kept beside each list. weight: a BIGINT
-    column of `edges` that is kept likewise.
+    column of `edges` that is kept likewise. hub_lookup 'inline' keeps the degree of each
+    neighbour that is a hub (0 otherwise) beside the list, so steps need no join with the hubs.
     """
+    if hub_lookup not in ("broadcast", "inline"):
+        raise ValueError("hub_lookup is 'broadcast' or 'inline'")
     if offset not in ("none", "rotating"):
         raise ValueError("offset is 'none' or 'rotating'")
     if shards != "adaptive" and int(shards) < 1:
@@ -85,13 +88,17 @@ def split(edges: DataFrame, n: int, hub_degree: int = 64, shards: int | str = 16
     listed = indexed(both, *more)
     if kinds is not None:
         listed = listed.join(kinds.select(F.col("v").alias("u"), "kind"), "u")
+    inline = hub_lookup == "inline"
+    if inline:
+        more = [*more, "u_hub"]
+        listed = listed.join(held.select(F.col("v").alias("u"), F.col("d").alias("u_hub")), "u", "left")
     place = listed.join(held.drop("d"), "v", "left")
     shard, local = locate(F.col("i"), F.coalesce("shards", F.lit(1)), F.coalesce("offset", F.lit(0)))
-    entry = F.struct(local.alias("at"), "u", *(["kind"] if kinds is not None else []), *([F.col(weight).cast("bigint").alias("w")] if weight else []))
+    entry = F.struct(local.alias("at"), "u", *(["kind"] if kinds is not None else []), *([F.col(weight).cast("bigint").alias("w")] if weight else []), *([F.coalesce("u_hub", F.lit(0)).alias("h")] if inline else []))
     rows = place.select("v", shard.alias("shard"), entry.alias("e")).groupBy("v", "shard").agg(F.sort_array(F.collect_list("e")).alias("e"))
-    columns = [F.col("e.u").alias("nb")] + ([F.col("e.kind").alias("kinds")] if kinds is not None else []) + ([F.col("e.w").alias("weights")] if weight else [])
+    columns = [F.col("e.u").alias("nb")] + ([F.col("e.kind").alias("kinds")] if kinds is not None else []) + ([F.col("e.w").alias("weights")] if weight else []) + ([F.col("e.h").alias("nb_hub")] if inline else [])
     slots = rows.join(counted, "v").select("v", "shard", "d", (F.col("d") >= hub_degree).alias("is_hub"), *columns)
-    return SplitGraph(staged(slots, "slots"), held, counted, n, edges.count() if m is None else m, hub_degree, shards, held.count())
+    return SplitGraph(staged(slots, "slots"), held, counted, n, edges.count() if m is None else m, hub_degree, shards, held.count(), {"inline": inline, "offset": offset, "cap": cap})
 
 
 def shard_sizes(graph: SplitGraph, partitions: int) -> DataFrame:

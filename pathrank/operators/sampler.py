@@ -88,7 +88,8 @@ def _relational(graph: SplitGraph, first: DataFrame, policy: Policy, seed: int,
     begin = with_hubs(begin, hubs).withColumns({"early": F.lit(False), "done": F.col("len") <= 1, "arrived": F.col("source"), "branch": F.lit("seed"), "used": F.lit(0), "shard": F.lit(0), "at": F.col("source")})
     now, live_walks = _kept(begin)
     yield now
-    columns = ["v", "shard", "d", "is_hub", "nb"] + (["kinds"] if pattern is not None else []) + (["weights"] if weighted else [])
+    dealt = {**graph.extra, "shards": graph.shards} if graph.extra.get("inline") and not restart else None
+    columns = ["v", "shard", "d", "is_hub", "nb"] + (["nb_hub"] if dealt else []) + (["kinds"] if pattern is not None else []) + (["weights"] if weighted else [])
     slots = graph.slots.select(columns)
     while live_walks:
         live = now.where("not done").select(STATE)
@@ -97,11 +98,13 @@ def _relational(graph: SplitGraph, first: DataFrame, policy: Policy, seed: int,
         met = aimed.join(slots.withColumnRenamed("v", "cur"), ["cur", "shard"], "left")
         met = met.withColumn("nb", F.coalesce("nb", F.array().cast("array<bigint>"))).withColumn("d", F.coalesce("d", F.lit(0))).withColumn("is_hub", F.coalesce("is_hub", F.lit(False)))
         picked = chosen(met, policy, seed, backend, pattern, weighted)
-        keep = [*STATE, "shard", "next", "retry", "used", "branch"]
+        keep = [*STATE, "shard", "next", "retry", "used", "branch", *(["nb", "nb_hub"] if dealt else [])]
         picked = picked.select(keep)
+        if allow_small_hubs and policy.simple and dealt:
+            raise ValueError("small hubs need the lookup by join")
         if allow_small_hubs and policy.simple:
             picked = picked.unionByName(_exhausted(live.where(small), slots, seed, backend).withColumn("shard", F.lit(0)).select(keep))
-        now, live_walks = _kept(settled(picked, hubs, seed, backend, restart))
+        now, live_walks = _kept(settled(picked, hubs, seed, backend, restart, dealt))
         yield now
 
 

@@ -69,9 +69,11 @@ def chosen(met: DataFrame, policy: Policy, seed: int, backend: str, pattern: lis
     return counted.withColumn("retry", F.col("next").isNull() & (F.col("branch") != "scan")).withColumn("branch", F.when(dead, "dead_end").otherwise(F.col("branch"))).drop("left")
 
 
-def settled(picked: DataFrame, hubs: DataFrame | None, seed: int, backend: str, restart: int = 0) -> DataFrame:
+def settled(picked: DataFrame, hubs: DataFrame | None, seed: int, backend: str, restart: int = 0, dealt: dict | None = None) -> DataFrame:
     """The frontier after the step, with done, early and arrived; `hubs` is None where no vertex is a hub.
 
+    dealt: how hubs are dealt (shards, cap, offset) where their degrees lie beside the lists.
+
     restart: per cent of steps at which the walk goes back to its source instead.
     """
     if restart:
@@ -91,9 +93,16 @@ def settled(picked: DataFrame, hubs: DataFrame | None, seed: int, backend: str,
         F.col("cur").alias("at"),
         F.col("next").alias("arrived"),
         (F.col("next").isNull() & ~F.col("retry")).alias("early"),
+        *(["hd", "nb", "nb_hub"] if dealt else []),
     )
     moved = moved.withColumn("done", F.col("early") | (F.size("path") >= F.col("len")))
-    return with_hubs(moved, hubs)
+    if not dealt:
+        return with_hubs(moved, hubs)
+    beside = F.get("nb_hub", (F.array_position("nb", F.col("arrived")) - 1).cast("int"))
+    moved = moved.withColumn("hd", F.when(F.col("arrived").isNotNull(), F.nullif(beside, F.lit(0))).otherwise(F.col("hd"))).drop("nb", "nb_hub")
+    count = F.ceil(F.col("hd") / dealt["cap"]) if dealt["shards"] == "adaptive" else F.lit(dealt["shards"])
+    moved = moved.withColumn("hs", F.when(F.col("hd").isNotNull(), count.cast("int")))
+    return moved.withColumn("ho", F.when(F.col("hd").isNotNull(), F.pmod("cur", "hs").cast("int") if dealt["offset"] == "rotating" else F.lit(0)))
 
 
 def with_hubs(frontier: DataFrame, hubs: DataFrame | None) -> DataFrame:

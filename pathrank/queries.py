@@ -176,6 +176,7 @@ _add("visits_split_hub_words", _sample("words", "split_hub", hub_degree=256, pla
 _add("visits_broadcast_words", _sample("words", "broadcast", hub_degree=256, place={"shards": 16}), O.visit_rows(O.PAIRS["words"], KAPPA, SAMPLES, SEED, hub_degree=256))
 for _key, _policy, _more in (("visits_threshold_1", Policy(max_draws=1.0), {"max_draws": 1.0}), ("visits_threshold_inclusive", Policy(inclusive=True), {"inclusive": True}), ("visits_threshold_4", Policy(max_draws=4.0), {"max_draws": 4.0})):
     _add(_key, _sample("trade", policy=_policy, samples=1000), O.visit_rows(O.PAIRS["trade"], KAPPA, 1000, SEED, hub_degree=HUBS, **_more))
+_add("visits_hubs_inline", _sample("user_type", place={"hub_lookup": "inline"}), SQL["visits_split_hub_user_type"])
 _add("visits_fixed_length", lambda spark, sf_dir: estimate.from_paths(sampler.sample(_placed(spark, sf_dir, "trade"), KAPPA, 1000, SEED, "broadcast", backend="md5", emit="paths", length="fixed")), O.visit_rows(O.PAIRS["trade"], KAPPA, 1000, SEED, hub_degree=HUBS).replace(f"1 + {O.draw(SEED, 'range', repr('L'), '0')} % {KAPPA} AS len", f"{KAPPA} AS len"))
 _add("visits_counted_at_the_end", lambda spark, sf_dir: estimate.from_paths(_sample("supply", "split_hub", "paths")(spark, sf_dir)), SQL["visits_split_hub"])
 

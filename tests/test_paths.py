@@ -127,6 +127,8 @@ def test_storage_and_engines_do_not_change_the_walks(spark):
         held = sampler.build("split_hub" if engine in ("broadcast", "block") else engine, g.edges, g.n, 8, shards, offset)
         rows = sampler.sample(held, 4, 150, 5, engine, emit="paths", wave=100).collect()
         seen.append({r["walk"]: tuple(r["path"]) for r in rows})
+    held = placement.split(g.edges, g.n, 8, "adaptive", "rotating", cap=3, hub_lookup="inline")
+    seen.append({r["walk"]: tuple(r["path"]) for r in sampler.sample(held, 4, 150, 5, emit="paths").collect()})
     assert all(x == seen[0] for x in seen) and len(seen[0]) == 150
 
 
