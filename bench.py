@@ -19,10 +19,10 @@ CPUS = os.environ.get("BENCH_CPUS", "4")
 KAPPA = 10
 #: graph: (engine, paths)
 RUNS = {
-    "words": (("broadcast", 1_000_000), ("block", 100_000), ("split_hub", 50_000), ("placed_reject", 50_000), ("placed_scan", 50_000)),
-    "supply": (("broadcast", 1_000_000), ("split_hub", 50_000)),
-    "user_type": (("broadcast", 1_000_000), ("split_hub", 50_000), ("placed_reject", 50_000), ("placed_scan", 50_000)),
-    "copurchase": (("broadcast", 1_000_000), ("split_hub", 50_000), ("placed_reject", 50_000)),
+    "words": (("broadcast", 500_000), ("split_hub", 20_000), ("placed_reject", 20_000), ("placed_scan", 20_000)),
+    "supply": (("broadcast", 500_000), ("block", 20_000), ("split_hub", 20_000)),
+    "user_type": (("broadcast", 500_000), ("split_hub", 20_000), ("placed_reject", 20_000)),
+    "copurchase": (("broadcast", 500_000), ("split_hub", 20_000), ("placed_reject", 20_000)),
 }
 
 

@@ -100,6 +100,27 @@ def addresses(w: Walks, rows: np.ndarray, hubs: Hubs, seed: int, backend: str):
     return hd, shard, local
 
 
+#: List entries looked through at a time.
+CELLS = 500_000
+
+
+def _scan(w: Walks, slots: Slots, rows: np.ndarray, start: np.ndarray, size: np.ndarray, seed: int, backend: str) -> None:
+    """Draws from the unvisited neighbours of each walk; without any the walk ends early."""
+    if not len(rows):
+        return
+    owner = np.repeat(np.arange(len(rows)), size)
+    cell = slots.nb[np.arange(len(owner)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start, size)]
+    fresh = np.ones(len(cell), bool)
+    for c in range(int(w.size[rows].max())):
+        fresh &= w.path[rows, c][owner] != cell
+    left = np.bincount(owner[fresh], minlength=len(rows))
+    has = left > 0
+    w.done[rows[~has]] = w.early[rows[~has]] = True
+    k = rows[has]
+    first = (np.cumsum(left) - left)[has]
+    w.put(k, cell[fresh][first + draws(backend, seed, w.walk[k], w.size[k], np.zeros(len(k), np.int64)) % left[has]])
+
+
 def advance(w: Walks, slots: Slots, hubs: Hubs, policy: Policy, seed: int, backend: str) -> None:
     """Moves every walk as long as its next slot is here; the others are left as they are."""
     rows = np.flatnonzero(~w.done)
@@ -132,13 +153,8 @@ def advance(w: Walks, slots: Slots, hubs: Hubs, policy: Policy, seed: int, backe
             w.put(k[fresh], pick[fresh])
             todo = todo[~fresh]
             attempt[todo] += 1
-        for j in np.flatnonzero(~by_draw).tolist():
-            k = r[j]
-            left = slots.nb[a[j] : a[j] + d[j]]
-            left = left[~np.isin(left, w.path[k, : w.size[k]])]
-            one = np.array([k])
-            if len(left):
-                w.put(one, left[draws(backend, seed, w.walk[one], w.size[one], np.zeros(1, np.int64)) % len(left)])
-            else:
-                w.done[k] = w.early[k] = True
+        todo = np.flatnonzero(~by_draw)
+        cuts = np.searchsorted(np.cumsum(d[todo]), np.arange(CELLS, d[todo].sum() + CELLS, CELLS))
+        for part in np.split(todo, np.unique(cuts[cuts < len(todo)])):
+            _scan(w, slots, r[part], a[part], d[part], seed, backend)
         rows = rows[~w.done[rows]]
