@@ -1,11 +1,12 @@
 """Exact self-join of documents by Jaccard similarity of word-shingle sets.
 
-Index lists by position. The hashed shingle universe is cut into P position blocks, P
-being two more than the largest symmetric difference that two linked sets of a size class
-can have. Linked sets then agree wholly on two blocks at least, so an index list is kept
-per (size class, block, content): a set meets only lists of blocks that it equals and
-skips every other block. An empty block is listed in pairs, which keeps the guarantee
-(two sets that agree only on empty blocks have two such blocks in common).
+Index lists by position. The hashed shingle universe is cut into k + 1 + c position blocks,
+k being the largest symmetric difference that two linked sets of a size class can have and
+c a slack of an eighth of it. Linked sets then agree wholly on c + 1 blocks at least, so an
+index list is kept per (size class, block, content): a set meets only lists of blocks that
+it equals and skips every other block, and a set with fewer than c + 1 shared lists, less
+its empty blocks, has no link. A set with more than c empty blocks is listed by every
+pair of them, which keeps the guarantee.
 
 Answers from a similar set. Sets that share lists form families; in each the set that shares
 most is the base. A set is compared with its base alone, and the answer kept as the
@@ -41,7 +42,7 @@ class SizeClasses:
     def __init__(self, num: int, den: int):
         if not 0 < num <= den:
             raise ValueError("the threshold must lie in (0, 1]")
-        self.num, self.den, self.low, self.blocks = num, den, [1], []
+        self.num, self.den, self.low, self.blocks, self.slack = num, den, [1], [], []
 
     def _difference(self, largest_small: int, smallest: int) -> int:
         top = largest_small + largest_small * self.den // self.num
@@ -54,13 +55,18 @@ class SizeClasses:
         while self.low[-1] <= n or len(self.blocks) < len(self.low) - 1:
             a = self.low[-1]
             b = max(a + 1, (a - 1) * self.den // self.num + 1)
-            self.blocks.append(self._difference(b - 1, a) + 2)
+            far = self._difference(b - 1, a)
+            self.slack.append(max(1, far // 8))
+            self.blocks.append(far + 1 + self.slack[-1])
             self.low.append(b)
         return int(np.searchsorted(self.low, n, side="right")) - 1
 
 
-def block_keys(h: np.ndarray, level: int, blocks: int) -> np.ndarray:
-    """Keys of the index lists that the sorted hashes `h` belong to at one size class."""
+LEVELS = 512
+
+
+def block_keys(h: np.ndarray, level: int, blocks: int, slack: int) -> tuple[np.ndarray, int]:
+    """Keys of the index lists that the sorted hashes `h` belong to at one size class (the class in the low bits), and how many of them a linked set shares at least."""
     width = (1 << 64) // blocks
     cuts = np.searchsorted(h, np.arange(1, blocks, dtype=np.uint64) * U64(width))
     cuts = np.concatenate(([0], cuts, [len(h)]))
@@ -68,11 +74,11 @@ def block_keys(h: np.ndarray, level: int, blocks: int) -> np.ndarray:
     salt = K.mix(np.arange(blocks, dtype=np.uint64) + U64(level << 32))
     full = np.diff(cuts) > 0
     keys = K.mix((sums[cuts[1:]] - sums[cuts[:-1]]) ^ salt)[full]
-    empty = np.flatnonzero(~full).astype(np.uint64)
-    if len(empty) > 1:
+    empty = np.flatnonzero(~full)
+    if len(empty) > slack:
         i, j = np.triu_indices(len(empty), 1)
-        keys = np.concatenate((keys, K.mix(K.mix(salt[empty[i].astype(int)]) + salt[empty[j].astype(int)])))
-    return keys
+        keys = np.concatenate((keys, K.mix(K.mix(salt[empty[i]]) + salt[empty[j]])))
+    return (keys & U64(-LEVELS % (1 << 64))) | U64(level), max(1, slack + 1 - len(empty))
 
 
 def node_of(h: np.ndarray) -> int:
@@ -86,19 +92,23 @@ def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool, with_text:
         for batch in batches:
             data, off = text_bytes(batch.column(1))
             for lo, hi in slices(off):
-                nodes, sizes, keys = [], [], []
+                nodes, sizes, keys, needs = [], [], [], []
                 for h in K.sets(K.words(data, off[lo : hi + 1], fold=K.LOWER), k):
                     sizes.append(len(h))
                     nodes.append(node_of(h) if len(h) else None)
                     if with_keys:
                         level = classes.of(len(h)) if len(h) else 0
-                        keys.append(np.concatenate([block_keys(h, c, classes.blocks[c]) for c in (level, level - 1) if c >= 0]).view(np.int64) if len(h) else np.zeros(0, np.int64))
+                        for c in (level, level - 1):
+                            own, need = block_keys(h, c, classes.blocks[c], classes.slack[c]) if len(h) and c >= 0 else (np.zeros(0, np.uint64), 1)
+                            keys.append(own.view(np.int64))
+                            needs.append(need)
                 out = [batch.column(0).slice(lo, hi - lo), pa.array(sizes, pa.int64()), pa.array(nodes, pa.int64())]
                 names = [id_col, "n_shingles", "node"]
                 if with_keys:
-                    at = np.cumsum([0, *map(len, keys)])
-                    out.append(pa.LargeListArray.from_arrays(at, np.concatenate(keys)).cast(pa.list_(pa.int64())))
-                    names.append("keys")
+                    for c in (0, 1):
+                        at = np.cumsum([0, *map(len, keys[c::2])])
+                        out += [pa.LargeListArray.from_arrays(at, np.concatenate(keys[c::2])).cast(pa.list_(pa.int64())), pa.array(needs[c::2], pa.int32())]
+                        names += [f"keys_{c}", f"need_{c}"]
                 if with_text:
                     out.append(batch.column(1).slice(lo, hi - lo))
                     names.append("text")
@@ -120,6 +130,12 @@ def _set_maker(k: int):
     return run
 
 
+def _shared(listed: DataFrame) -> DataFrame:
+    """Rows of lists with two sets or more, with the smallest set of the list and their number."""
+    whole = Window.partitionBy("key")
+    return listed.withColumn("pivot", F.min("node").over(whole)).withColumn("members", F.count("*").over(whole)).where("members > 1")
+
+
 def _families(lists: DataFrame) -> DataFrame:
     """(node, family, base): sets connected through lists, and the one of most shared places."""
     pairs = lists.where("node <> pivot").select(F.col("node").alias("a"), F.col("pivot").alias("b")).distinct()
@@ -200,18 +216,26 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     members = staged(named.mapInArrow(_signer(k, num, den, id_col, False), f"{id_col} bigint, n_shingles bigint, node bigint"), "join-members")
     nodes = members.where("node is not null").groupBy("node").agg(F.min(id_col).alias("rep"), F.first("n_shingles").alias("n_shingles"))
 
-    signed = named.mapInArrow(_signer(k, num, den, id_col, True), f"{id_col} bigint, n_shingles bigint, node bigint, keys array<bigint>")
-    once = signed.where("node is not null").groupBy("node").agg(F.first("keys").alias("keys"))
-    listed = once.select("node", F.explode("keys").alias("key"))
-    whole = Window.partitionBy("key")
-    seen = listed.withColumn("pivot", F.min("node").over(whole)).withColumn("members", F.count("*").over(whole))
-    lists = staged(seen.where("members > 1"), "join-lists")
+    repeated = members.groupBy(id_col).count().where("count > 1").limit(1).count() > 0  # such ids may stand for several texts
+    reps = nodes.select(F.col("rep").alias(id_col))
+    alone = not repeated and reps.count() <= BROADCAST_ROWS
+    given = named.join(F.broadcast(reps), id_col, "left_semi") if alone else named
+    signed = given.mapInArrow(_signer(k, num, den, id_col, True), f"{id_col} bigint, n_shingles bigint, node bigint, keys_0 array<bigint>, need_0 int, keys_1 array<bigint>, need_1 int").where("node is not null")
+    parts = ["keys_0", "need_0", "keys_1", "need_1"]
+    once = signed.select("node", *parts) if alone else signed.groupBy("node").agg(*[F.first(c).alias(c) for c in parts])
+    both = F.array(*[F.struct(F.col(f"keys_{c}").alias("keys"), F.col(f"need_{c}").alias("need")) for c in (0, 1)])
+    listed = once.select("node", F.explode(both).alias("side")).select("node", "side.need", F.explode("side.keys").alias("key"))
+    lists = staged(_shared(listed), "join-lists")
+    for _ in range(2):  # sets that share too few lists have no link; without them other lists end
+        level = F.col("key").bitwiseAND(F.lit(LEVELS - 1)).alias("level")
+        enough = lists.groupBy("node", level).agg(F.count("*").alias("shared"), F.max("need").alias("least")).where("shared >= least").select("node", "level")
+        lists = staged(_shared(lists.withColumn("level", level).join(enough, ["node", "level"], "left_semi").select("node", "need", "key")), "join-lists")
     families = staged(_families(lists), "join-families")
 
     wanted = staged(families.select("node").join(nodes, "node").select(F.col("rep").alias(id_col), "node"), "join-wanted")
     side = F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted
     texts = named.join(side, id_col).select("node", "text")
-    if members.groupBy(id_col).count().where("count > 1").limit(1).count():  # repeated ids may stand for several texts
+    if repeated:
         texts = named.mapInArrow(_signer(k, num, den, id_col, False, True), f"{id_col} bigint, n_shingles bigint, node bigint, text string").join(side.drop(id_col), "node").groupBy("node").agg(F.first("text").alias("text"))
     sets = staged(texts.mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
     found = staged(_differences(families, sets, num, den), "join-differences")
