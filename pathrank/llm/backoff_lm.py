@@ -1,6 +1,6 @@
 """Stupid-backoff scores of documents from n-gram counts of the same corpus.
 
-Documents are dealt into blocks by hash. Each block lists its distinct n-grams (64-bit
+Documents are dealt into blocks by hash. Each block lists its distinct n-grams (56-bit
 hashes) with their counts, cut by hash into buckets; a bucket adds up the lists of all
 blocks, which is its part of the count table, and answers each list with the corpus
 counts. The answers are joined to the block's n-grams again and summed per document. Lists
@@ -19,6 +19,8 @@ from . import kernels as K
 from .shared import slices, text_bytes
 
 U64 = np.uint64
+#: Bits of an n-gram's hash. Among 10**12 n-grams one in 70,000 shares its hash with another.
+BITS = 56
 
 
 def pack(x: np.ndarray) -> bytes:
@@ -53,11 +55,13 @@ def block_words(texts: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def ngrams(h: np.ndarray, first: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    return K.windows(K.Words(h, h, h, first, h), k)
+    """Upper BITS bits of the hash of each n-gram, and the index of its first word."""
+    x, at = K.windows(K.Words(h, h, h, first, h), k)
+    return x >> U64(64 - BITS), at
 
 
 def _request(order: int, buckets: int):
-    width = (1 << 64) // buckets
+    width = (1 << BITS) // buckets
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
         h, first = block_words(table.column("text"))
