@@ -75,13 +75,8 @@ class Encoder:
             todo = np.setdiff1d(todo, got, assume_unique=True)
             slot[todo] = slot[todo] + 1 & self.size - 1
 
-    def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all texts, number of ids of each)."""
-        d, begin, first, special = self.splitter.split(data, offsets)
-        if not len(d):
-            return np.zeros(0, np.uint32), np.zeros(len(offsets) - 1, np.int64)
-        end = np.append(begin[1:], len(d))
-        h = K.span_hash(d, begin, end)
+    def pieces(self, d: np.ndarray, h: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, number of ids of each) of at most `keep` pre-tokens; those kept so far go when the fresh ones do not fit."""
         at = self.find(h)
         new = np.flatnonzero(at < 0)
         if len(new):
@@ -90,18 +85,29 @@ class Encoder:
                 self.clear()
                 fresh, where = np.unique(h, return_index=True)
                 new = np.arange(len(h))
-            raw = d.tobytes()
+            base = int(begin[0])
+            raw = d[base : int(end[-1])].tobytes()
             for k in range(0, len(fresh), 100_000):
-                if self.held + 100_000 > self.keep:
-                    raise MemoryError("one slice holds more pre-tokens than are kept")
                 spans = new[where[k : k + 100_000]]
-                self.add(fresh[k : k + 100_000], [raw[s:e].decode("utf-8") for s, e in zip(begin[spans].tolist(), end[spans].tolist(), strict=True)])
+                self.add(fresh[k : k + 100_000], [raw[s:e].decode("utf-8") for s, e in zip((begin[spans] - base).tolist(), (end[spans] - base).tolist(), strict=True)])
             at = self.find(h)
         a = self.start[at]
         n = self.start[at + 1] - a
         total = np.concatenate(([0], np.cumsum(n)))
         take = np.arange(total[-1]) + np.repeat(a - total[:-1], n)
-        return self.ids[take], np.diff(total[first])
+        return self.ids[take], n
+
+    def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts, number of ids of each), of any number of different pre-tokens."""
+        d, begin, first, special = self.splitter.split(data, offsets)
+        if not len(d):
+            return np.zeros(0, np.uint32), np.zeros(len(offsets) - 1, np.int64)
+        end = np.append(begin[1:], len(d))
+        h = K.span_hash(d, begin, end)
+        cuts = [slice(k, k + self.keep) for k in range(0, len(h), self.keep)]
+        found = [self.pieces(d, h[c], begin[c], end[c]) for c in cuts]
+        total = np.concatenate(([0], np.cumsum(np.concatenate([n for _, n in found]))))
+        return np.concatenate([ids for ids, _ in found]), np.diff(total[first])
 
 
 _encoders: dict[str, Encoder] = {}

@@ -124,6 +124,27 @@ def test_token_counts_and_files(spark, docs, tmp_path):
     assert read_token_files(spark, path + "0").count() == 0
 
 
+def test_encoder_with_more_pretokens_than_it_keeps():
+    from tokenizers import Tokenizer
+
+    import pyarrow as pa
+
+    from pathrank.llm.shared import text_bytes
+    from pathrank.llm.token_files import Encoder
+
+    library = Tokenizer.from_file(BPE)
+    texts = [t or "" for _, t in rows()]
+    want = [library.encode(t, add_special_tokens=False).ids for t in texts]
+    data, off = text_bytes(pa.array(texts))
+    for keep in (1, 40, 1000):  # less than one text has, and less than all have
+        work = Encoder(BPE, keep=keep)
+        ids, n = work.encode(data, off)
+        assert ids.tolist() == [x for w in want for x in w] and n.tolist() == list(map(len, want))
+        for i in range(0, len(texts), 7):
+            assert work.encode(data, off[i : i + 2])[0].tolist() == want[i]
+            assert work.held <= keep
+
+
 def test_transducer_on_random_strings():
     from tokenizers import Tokenizer
 
