@@ -14,7 +14,9 @@ difference d to the base. Two sets then differ by |d1| + |d2| - 2 |d1 & d2| elem
 linked with the base need no further comparison among themselves, two with small
 differences are linked without looking, and any other link needs a large overlap of the
 differences. Differences are short and mostly rare, so the prefixes of such overlaps, rarest
-element first, name few pairs; these are worked out exactly.
+element first, name few pairs; these are worked out exactly. Components need some of these
+links alone; the number of links of a set is counted over all of them, by classes of equal
+sizes where sizes tell.
 
 Sets are compared by 64-bit hashes of their shingles; equal sets are one node.
 """
@@ -86,7 +88,7 @@ def node_of(h: np.ndarray) -> int:
     return int(K.mix(K.mix(h ^ U64(K.BASE)).sum(dtype=np.uint64, keepdims=True) + U64(len(h)))[0].astype(np.int64))
 
 
-def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool, with_text: bool = False):
+def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool, with_text: bool = False, with_print: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         classes = SizeClasses(num, den)
         for batch in batches:
@@ -109,6 +111,9 @@ def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool, with_text:
                         at = np.cumsum([0, *map(len, keys[c::2])])
                         out += [pa.LargeListArray.from_arrays(at, np.concatenate(keys[c::2])).cast(pa.list_(pa.int64())), pa.array(needs[c::2], pa.int32())]
                         names += [f"keys_{c}", f"need_{c}"]
+                if with_print:
+                    out.append(batch.column(2).slice(lo, hi - lo))
+                    names.append("print")
                 if with_text:
                     out.append(batch.column(1).slice(lo, hi - lo))
                     names.append("text")
@@ -167,54 +172,92 @@ def _side(df: DataFrame, name: str, *columns: str) -> DataFrame:
     return df.select("family", *[F.col(c).alias(f"{c}_{name}") for c in columns])
 
 
-def _links(found: DataFrame, num: int, den: int) -> DataFrame:
-    """Links (a, b) from differences: with the base, by their sizes alone, and by their overlap."""
-    allowed = f"(n_a + n_b - 2 * ceil({num} * (n_a + n_b) / {num + den}))"
-    direct = found.where("near and node <> base").select(F.col("node").alias("a"), F.col("base").alias("b"))
-    open_ = found.join(found.where("not near").select("family").distinct(), "family", "left_semi")
+def _allowed(num: int, den: int) -> str:
+    """SQL of the largest symmetric difference of two linked sets of n_a and n_b elements."""
+    return f"(n_a + n_b - 2 * ceil({num} * (n_a + n_b) / {num + den}))"
 
-    far = _side(open_.where("not near and far <= most"), "a", "node", "n", "far")
-    close = open_.where("far <= most")
-    told = close.where("near").groupBy("family", "n", "far").agg(F.min("node").alias("node"))  # the rest of them link with the base too
-    small = [
-        far.join(_side(told, "b", "node", "n", "far"), "family").where(f"far_a + far_b <= {allowed}"),
-        far.join(_side(close.where("not near"), "b", "node", "n", "far"), "family").where(f"node_a > node_b and far_a + far_b <= {allowed}"),
-    ]
 
-    tokens = open_.select("node", "family", "n", "far", "near", "most", F.explode("diff").alias("token"))
+def _overlaps(found: DataFrame, num: int, den: int) -> DataFrame:
+    """Linked pairs (a, b) whose differences are too long to tell by their sizes alone: they overlap."""
+    allowed = _allowed(num, den)
+    extent = found.groupBy("family").agg(F.max("far").alias("longest"), F.min("n").alias("n_b")).withColumnRenamed("family", "extent_family")
+    # a partner's difference is at most `longest`, and at most far + most
+    open_ = found.withColumn("n_a", F.col("n")).join(extent, F.col("family") == F.col("extent_family"))
+    least = f"{allowed} - 2"  # sums of other sizes allow two less at most than smaller ones
+    open_ = open_.where(f"far > 0 and far + least(longest, far + most) > {least}").select(*found.columns)
+
+    tokens = open_.select("node", "family", "n", "far", "most", F.explode("diff").alias("token"))
     common = tokens.groupBy("family", "token").agg(F.count("*").alias("holders"))
     ranked = tokens.join(common.where("holders > 1"), ["family", "token"], "left").withColumn("holders", F.coalesce("holders", F.lit(1)))
     ranked = ranked.withColumn("rank", F.row_number().over(Window.partitionBy("node").orderBy("holders", "token")))
     ranked = staged(ranked.where("rank <= most + 1 and holders > 1"), "join-prefixes")
-    large = ranked.select("family", "token", *[F.col(c).alias(f"{c}_a") for c in ("node", "n", "far", "near", "most")])
-    less = ranked.where("rank <= floor(most / 2) + 1").select("family", "token", *[F.col(c).alias(f"{c}_b") for c in ("node", "n", "far", "near", "most")])
+    large = ranked.select("family", "token", *[F.col(c).alias(f"{c}_a") for c in ("node", "n", "far", "most", "rank")])
+    less = ranked.where("rank <= floor(most / 2) + 1").select("family", "token", *[F.col(c).alias(f"{c}_b") for c in ("node", "n", "far", "most", "rank")])
+    overlap = f"ceil((far_a + far_b - {allowed}) / 2)"  # so many elements at least, thus a common one with as many from it on in both
     fits = F.expr(
-        "(far_a > far_b or far_a = far_b and node_a > node_b) and far_a - far_b <= least(most_a, most_b) and not (near_a and near_b)"
-        f" and least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num}"
+        "(far_a > far_b or far_a = far_b and node_a > node_b) and far_a - far_b <= least(most_a, most_b)"
+        f" and least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num} and far_a + far_b > {allowed}"
+        f" and rank_a <= far_a - {overlap} + 1 and rank_b <= far_b - {overlap} + 1"
     )
     named = large.join(less, ["family", "token"]).where(fits).select("node_a", "n_a", "far_a", "node_b", "n_b", "far_b").distinct()
     held = open_.select("node", "diff")
     tried = named.join(held.select(F.col("node").alias("node_a"), F.col("diff").alias("diff_a")), "node_a").join(held.select(F.col("node").alias("node_b"), F.col("diff").alias("diff_b")), "node_b")
-    overlap = tried.where(f"far_a + far_b - 2 * size(array_intersect(diff_a, diff_b)) <= {allowed}")
-    out = direct
-    for part in (*small, overlap):
+    return tried.where(f"far_a + far_b - 2 * size(array_intersect(diff_a, diff_b)) <= {allowed}").select(F.col("node_a").alias("a"), F.col("node_b").alias("b"))
+
+
+def _links(found: DataFrame, overlaps: DataFrame, num: int, den: int) -> DataFrame:
+    """Links (a, b) that connect what all links do: with the base, by sizes alone with one set of each size that links with the base, and by overlap."""
+    allowed = _allowed(num, den)
+    direct = found.where("near and node <> base").select(F.col("node").alias("a"), F.col("base").alias("b"))
+    open_ = found.join(found.where("not near").select("family").distinct(), "family", "left_semi")
+
+    far = _side(open_.where("not near and far <= most"), "a", "node", "n", "far")
+    close = open_.where("far <= most")
+    told = close.where("near").groupBy("family", "n", "far").agg(F.min("node").alias("node"))  # the rest of them link with the base too
+    small = [
+        far.join(_side(told, "b", "node", "n", "far"), "family").where(f"far_a + far_b <= {allowed}"),
+        far.join(_side(close.where("not near"), "b", "node", "n", "far"), "family").where(f"node_a > node_b and far_a + far_b <= {allowed}"),
+    ]
+    out = direct.union(overlaps)
+    for part in small:
         out = out.union(part.select(F.col("node_a").alias("a"), F.col("node_b").alias("b")))
     return out.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
 
+def _degrees(found: DataFrame, overlaps: DataFrame, texts: DataFrame, num: int, den: int) -> DataFrame:
+    """(node, linked): how many different texts the sets linked with each set have, over all its links.
+
+    Links that the sizes of differences tell are counted by classes of (n, far); the others are pairs.
+    """
+    allowed = _allowed(num, den)
+    own = found.where("far <= most").select("node", "family", "n", "far").join(texts, "node")
+    classes = own.groupBy("family", "n", "far").agg(F.sum("texts").alias("texts"))
+    bars = classes.groupBy("family", F.col("n").alias("n_b")).agg(F.collect_list(F.struct("far", "texts")).alias("bars"))
+    met = classes.select("family", F.col("n").alias("n_a"), "far").join(bars, "family").where(f"least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num}")
+    met = met.withColumn("room", F.expr(f"{allowed} - far"))
+    told = met.select("family", F.col("n_a").alias("n"), "far", F.expr("aggregate(bars, 0L, (sum, x) -> sum + if(x.far <= room, x.texts, 0L))").alias("told"))
+    told = told.groupBy("family", "n", "far").agg(F.sum("told").alias("told"))
+    itself = F.expr(f"if(2 * far <= 2 * n - 2 * ceil({2 * num} * n / {num + den}), texts, 0L)")
+    sure = own.join(told, ["family", "n", "far"]).select("node", (F.col("told") - itself).alias("linked"))
+    pairs = overlaps.union(overlaps.select("b", "a")).toDF("node", "other").join(texts.withColumnRenamed("node", "other"), "other").select("node", F.col("texts").alias("linked"))
+    return sure.union(pairs).groupBy("node").agg(F.sum("linked").alias("linked"))
+
+
 def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id, n_shingles, component_id (smallest id reachable by links), n_links.
 
     Two documents link when den * |A & B| >= num * |A | B| for their sets of distinct
-    k-word shingles (A-Z in lower case). n_links counts the links found of
-    the document's own set with different sets; sets linked with one base may have more.
+    k-word shingles (A-Z in lower case). n_links counts all links to different texts; copies
+    of one text count once, and a document has no link to its own.
     Null and empty texts: n_shingles 0, own id, no links. Texts shorter than k words: one
     shingle, the whole sequence. Repeated rows are kept. An empty table gives no rows; other
     columns are ignored. Ids must be integers and are compared as such.
     """
     named = docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text"))
-    members = staged(named.mapInArrow(_signer(k, num, den, id_col, False), f"{id_col} bigint, n_shingles bigint, node bigint"), "join-members")
-    nodes = members.where("node is not null").groupBy("node").agg(F.min(id_col).alias("rep"), F.first("n_shingles").alias("n_shingles"))
+    printed = named.withColumn("print", F.xxhash64("text"))
+    members = staged(printed.mapInArrow(_signer(k, num, den, id_col, False, with_print=True), f"{id_col} bigint, n_shingles bigint, node bigint, print bigint"), "join-members")
+    texts_of = members.where("node is not null").groupBy("node", "print").agg(F.min(id_col).alias("rep"))
+    nodes = texts_of.groupBy("node").agg(F.min("rep").alias("rep"), F.count("*").alias("texts"))
 
     repeated = members.groupBy(id_col).count().where("count > 1").limit(1).count() > 0  # such ids may stand for several texts
     reps = nodes.select(F.col("rep").alias(id_col))
@@ -232,18 +275,21 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
         lists = staged(_shared(lists.withColumn("level", level).join(enough, ["node", "level"], "left_semi").select("node", "need", "key")), "join-lists")
     families = staged(_families(lists), "join-families")
 
-    wanted = staged(families.select("node").join(nodes, "node").select(F.col("rep").alias(id_col), "node"), "join-wanted")
-    side = F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted
+    wanted = staged(families.select("node").join(nodes, "node").select(F.col("rep").alias(id_col), "node", "texts"), "join-wanted")
+    ends = wanted.drop("texts")
+    side = F.broadcast(ends) if ends.count() <= BROADCAST_ROWS else ends
     texts = named.join(side, id_col).select("node", "text")
     if repeated:
         texts = named.mapInArrow(_signer(k, num, den, id_col, False, True), f"{id_col} bigint, n_shingles bigint, node bigint, text string").join(side.drop(id_col), "node").groupBy("node").agg(F.first("text").alias("text"))
     sets = staged(texts.mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
     found = staged(_differences(families, sets, num, den), "join-differences")
-    links = staged(_links(found, num, den), "join-links")
+    overlaps = staged(_overlaps(found, num, den), "join-overlaps")
+    links = staged(_links(found, overlaps, num, den), "join-links")
     final = components(links, "join-components")
 
-    degree = links.select(F.col("a").alias("node")).union(links.select(F.col("b").alias("node"))).groupBy("node").agg(F.count("*").alias("n_links"))
+    degree = _degrees(found, overlaps, wanted.select("node", "texts"), num, den)
     group = nodes.join(final, "node", "left").withColumn("component", F.coalesce("component", "node"))
     smallest = group.groupBy("component").agg(F.min("rep").alias("component_id"))
-    where = group.join(smallest, "component").join(degree, "node", "left").select("node", "component_id", "n_links")
+    n_links = F.coalesce("linked", F.lit(0)) + F.col("texts") - 1
+    where = group.join(smallest, "component").join(degree, "node", "left").select("node", "component_id", n_links.alias("n_links"))
     return members.join(where, "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))

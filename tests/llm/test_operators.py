@@ -396,3 +396,32 @@ def test_backoff_scores(spark, docs):
     assert score_documents(empty(docs)).count() == 0
     with pytest.raises(ValueError, match="order"):
         score_documents(docs, order=0)
+
+
+@pytest.mark.parametrize(("k", "num", "den"), [(3, 90, 100), (2, 80, 100), (1, 7, 10)])
+def test_number_of_links(spark, k, num, den):
+    from pathrank.llm.jaccard_join import similar_documents
+
+    r = random.Random(8)
+    vocabulary = ["".join(r.choice("abcde") for _ in range(5)) for _ in range(400)]
+    texts = []
+    for size in (40, 120, 300):
+        base = [r.choice(vocabulary) for _ in range(size)]
+        shifted = [r.choice(vocabulary) if r.random() < 0.03 else x for x in base]
+        for i in range(70):  # near copies of one text and of one that differs from it
+            w = list(base if i % 3 else shifted)
+            for _ in range(r.randint(0, size // 50 + 1)):
+                w[r.randrange(size)] = r.choice(vocabulary)
+            if i % 7 == 0:
+                del w[: r.randint(0, size // 20)]
+            texts.append(" ".join(w))
+    texts += [texts[0], texts[0].upper(), texts[5] + " ", texts[9].replace(" ", "\n"), "", None, "one", "One", "one two"]
+    data = list(enumerate(texts))
+    sets = {}
+    for i, t in data:
+        w = WORD.findall(ascii_lower(t or ""))
+        sets[i] = {tuple(w[j : j + k]) for j in range(len(w) - k + 1)} if len(w) >= k else ({tuple(w)} if w else set())
+    want = {i: len({texts[j] for j in sets if sets[i] and texts[j] != texts[i] and den * len(sets[i] & sets[j]) >= num * len(sets[i] | sets[j])}) for i in sets}
+    docs = spark.createDataFrame(data, "doc_id bigint, text string").repartition(3)
+    assert {x["doc_id"]: x["n_links"] for x in similar_documents(docs, k, num, den).collect()} == want
+    assert max(want.values()) > 20
