@@ -205,6 +205,30 @@ def _kpath(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("kpath_estimate_geo", _kpath, O.walks(O.PAIRS["geo"], KAPPA, SAMPLES, SEED, hub_degree=HUBS) + f", c AS (SELECT cur, count(*) AS k FROM w GROUP BY cur) SELECT v, coalesce(k, 0) AS visits, round(coalesce(k, 0) * ((SELECT count(*) FROM ids) / {SAMPLES}.0::DOUBLE), 9) AS estimate FROM ids LEFT JOIN c ON cur = v")
 
 
+# The queries above and below draw few and short paths, so that SQL can replay them. These draw
+# as many and as long ones as the error bound asks for; SQL enumerates them too slowly.
+
+
+def _planned(name: str) -> Query:
+    return lambda spark, sf_dir: estimate.kpath(_placed(spark, sf_dir, name), seed=SEED, engine="broadcast")
+
+
+def _planned_edges(name: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        held = _placed(spark, sf_dir, name)
+        kappa = planner.kappa(held.n, held.m)
+        return estimate.kpath_edges(held, kappa, planner.samples(held.n, kappa), seed=SEED, engine="broadcast")
+
+    return run
+
+
+for _name in ("supply", "words", "user_type", "geo", "host_page", "trade"):
+    _add(f"kpath_planned_{_name}", _planned(_name))
+for _name in ("trade", "geo"):
+    _add(f"edge_visits_planned_{_name}", _planned_edges(_name))
+_add("top_planned_geo", lambda spark, sf_dir: estimate.top(_planned("geo")(spark, sf_dir), 10))
+
+
 def _top(spark: SparkSession, sf_dir: str) -> DataFrame:
     return estimate.top(_sample("geo", "split_hub")(spark, sf_dir), 10, "visits")
 

@@ -170,6 +170,22 @@ def test_estimates_approach_exact_values(spark):
     assert fewer > scaled["count"]
 
 
+def test_planned_estimates_hold_the_error_bound(spark):
+    g = graphs.load(spark, SF, "geo")
+    kappa = planner.kappa(g.n, g.m)
+    samples = planner.samples(g.n, kappa)
+    want = exact_by_hand([(r["src"], r["dst"]) for r in g.edges.collect()], kappa)
+    got = {r["v"]: r for r in queries.QUERIES["kpath_planned_geo"](spark, SF).collect()}
+    assert len(got) == g.n and samples > queries.SAMPLES
+    assert all(r["estimate"] == pytest.approx(r["visits"] * g.n / samples) for r in got.values())
+    assert max(abs(got[v]["estimate"] - c) for v, c in want.items()) <= planner.error_bound(g.n)[0]
+    assert sum(r["visits"] for r in got.values()) == pytest.approx(samples * sum(want.values()) / g.n, rel=0.02)
+    first = [r["v"] for r in queries.QUERIES["top_planned_geo"](spark, SF).collect()]
+    assert first == sorted(got, key=lambda v: (-got[v]["visits"], v))[:10]
+    edges = queries.QUERIES["edge_visits_planned_geo"](spark, SF).collect()
+    assert sum(r["visits"] for r in edges) == sum(r["visits"] for r in got.values()) - samples
+
+
 def test_rejection_and_set_difference_have_one_law(spark):
     edges, n = graph(spark, "clique")
     laws = []
