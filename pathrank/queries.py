@@ -264,23 +264,34 @@ _add("accuracy_geo_small", _accuracy, _ERRORS + " SELECT round(CAST(max(off) AS
 _add("within_bound_geo_small", lambda spark, sf_dir: _accuracy(spark, sf_dir).select("within"), _ERRORS + " SELECT round(avg(CASE WHEN off <= bound THEN 1.0 ELSE 0.0 END), 6) AS within FROM off")
 
 
-def _topk(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = _graph(spark, sf_dir, "geo_small")
-    found = estimate.kpath(_placed(spark, sf_dir, "geo_small"), 4, 4000, seed=SEED, backend="md5", engine="broadcast")
-    between = exact.betweenness(g.edges).withColumn("betweenness", F.round("betweenness", 6))
-    return accuracy.topk_overlap(found, "visits", between, "betweenness", 10)
+def _ranked(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame]:
+    """(estimate, betweenness) of a graph; SQL replays the few paths of geo_small, geo takes as many and as long ones as planned."""
+    few = {"kappa": 4, "samples": 4000, "backend": "md5"} if name == "geo_small" else {}
+    found = estimate.kpath(_placed(spark, sf_dir, name), seed=SEED, engine="broadcast", **few)
+    return found, exact.betweenness(_graph(spark, sf_dir, name).edges).withColumn("betweenness", F.round("betweenness", 6))
 
 
-def _spearman(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = _graph(spark, sf_dir, "geo_small")
-    found = estimate.kpath(_placed(spark, sf_dir, "geo_small"), 4, 4000, seed=SEED, backend="md5", engine="broadcast")
-    between = exact.betweenness(g.edges).withColumn("betweenness", F.round("betweenness", 6))
-    return accuracy.rank_correlation(found, "visits", between, "betweenness").select(F.round("spearman", 6).alias("spearman"))
+def _topk(name: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found, between = _ranked(spark, sf_dir, name)
+        return accuracy.topk_overlap(found, "visits", between, "betweenness", 10)
+
+    return run
+
+
+def _spearman(name: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found, between = _ranked(spark, sf_dir, name)
+        return accuracy.rank_correlation(found, "visits", between, "betweenness").select(F.round("spearman", 6).alias("spearman"))
+
+    return run
 
 
 _RANKED = O.betweenness(O.PAIRS["geo_small"], 4).replace("SELECT ids.v AS v, round", ", bc AS (SELECT ids.v AS v, round", 1).replace("b.d > 0 GROUP BY a.v)\n, bc", "b.d > 0 GROUP BY a.v),\nbc", 1) + "), " + O.walks(O.PAIRS["geo_small"], 4, 4000, SEED, hub_degree=HUBS).split("GROUP BY v),\n", 1)[1] + ", c AS (SELECT ids.v AS v, count(cur) AS k FROM ids LEFT JOIN w ON cur = ids.v GROUP BY ids.v)"
-_add("topk_overlap_geo", _topk, _RANKED + ", t AS (SELECT count(*) AS shared FROM (SELECT v FROM c ORDER BY k DESC, v LIMIT 10) AS x WHERE v IN (SELECT v FROM bc ORDER BY betweenness DESC, v LIMIT 10)) SELECT CAST(10 AS BIGINT) AS k, shared, shared / 10.0::DOUBLE AS overlap FROM t")
-_add("rank_correlation_geo", _spearman, _RANKED + ", r AS (SELECT rank() OVER (ORDER BY k) + (count(*) OVER (PARTITION BY k) - 1) / 2.0::DOUBLE AS x, rank() OVER (ORDER BY betweenness) + (count(*) OVER (PARTITION BY betweenness) - 1) / 2.0::DOUBLE AS y FROM c JOIN bc USING (v)) SELECT round(corr(x, y), 6) AS spearman FROM r")
+_add("topk_overlap_geo_small", _topk("geo_small"), _RANKED + ", t AS (SELECT count(*) AS shared FROM (SELECT v FROM c ORDER BY k DESC, v LIMIT 10) AS x WHERE v IN (SELECT v FROM bc ORDER BY betweenness DESC, v LIMIT 10)) SELECT CAST(10 AS BIGINT) AS k, shared, shared / 10.0::DOUBLE AS overlap FROM t")
+_add("rank_correlation_geo_small", _spearman("geo_small"), _RANKED + ", r AS (SELECT rank() OVER (ORDER BY k) + (count(*) OVER (PARTITION BY k) - 1) / 2.0::DOUBLE AS x, rank() OVER (ORDER BY betweenness) + (count(*) OVER (PARTITION BY betweenness) - 1) / 2.0::DOUBLE AS y FROM c JOIN bc USING (v)) SELECT round(corr(x, y), 6) AS spearman FROM r")
+_add("topk_overlap_geo", _topk("geo"))
+_add("rank_correlation_geo", _spearman("geo"))
 
 # --- cost measures ------------------------------------------------------------------------
 

@@ -186,6 +186,32 @@ def test_planned_estimates_hold_the_error_bound(spark):
     assert sum(r["visits"] for r in edges) == sum(r["visits"] for r in got.values()) - samples
 
 
+def test_rankings_of_geo_take_in_every_vertex(spark):
+    edges = [(r["src"], r["dst"]) for r in graphs.load(spark, SF, "geo").edges.collect()]
+    near = neighbours(edges)
+    between = Counter()
+    for s in near:  # a forest: one path between two vertices
+        stack, up = [s], {s: None}
+        while stack:
+            v = stack.pop()
+            for u in near[v] - set(up):
+                up[u] = v
+                stack.append(u)
+        for t in up:
+            v = up[t]
+            while t != s and v != s:
+                between[v] += 0.5
+                v = up[v]
+    found = {r["v"]: r["visits"] for r in queries.QUERIES["kpath_planned_geo"](spark, SF).collect()}
+    assert set(found) == set(near)
+    first = lambda x: set(sorted(near, key=lambda v: (-x[v], v))[:10])
+    assert queries.QUERIES["topk_overlap_geo"](spark, SF).first()["shared"] == len(first(found) & first(between))
+    order = {v: i for i, v in enumerate(sorted(near))}
+    rank = lambda x: np.array([sum(y < x[v] for y in map(x.__getitem__, near)) + (sum(y == x[v] for y in map(x.__getitem__, near)) + 1) / 2 for v in order])
+    want = np.corrcoef(rank(found), rank(between))[0, 1]
+    assert queries.QUERIES["rank_correlation_geo"](spark, SF).first()["spearman"] == pytest.approx(want, abs=1e-6)
+
+
 def test_rejection_and_set_difference_have_one_law(spark):
     edges, n = graph(spark, "clique")
     laws = []
