@@ -340,6 +340,23 @@ def test_toxicity(spark, docs):
     assert fit([]).score(set()) == 0.0 and fit([("a", 1)]).rest == 1.0
 
 
+def test_toxicity_disguised_at_any_place(spark):
+    from pathrank.llm.toxicity import disguised, fit, restore, scored
+
+    r = random.Random(6)
+    calm = ["the", "house", "river", "stone", "light", "paper", "garden", "window", "idle", "dune", "hat", "über"]
+    toxic = ["idiot", "hasse", "blödian", "dumbass", "nazi"]
+    data = [(" ".join([*(r.choice(calm) for _ in range(20)), *([r.choice(toxic)] if i % 4 == 0 else [])]), int(i % 4 == 0)) for i in range(1000)]
+    model = fit(data)
+    words = ["idio7", "hass3", "dumba$$", "dumbas5", "naz!", "!diot", "1d10t"]
+    assert [w for _, w in disguised([*words, "house", "1234", "!!"])] == words
+    assert [restore(w, model.chars) for w in words] == ["idiot", "hasse", "dumbass", "dumbass", "nazi", "idiot", "idiot"]
+    bad = ["the idio7", "HASS3 it", "(dumba$$)", "dumbas5,", "naz!", "the b l ö d i a n here", "B L Ö D I A N", "the idiot!"]
+    good = ["the house!", "(river", "stone2", "ü b e r", "g a r d e n", "日 本 語 の", "12 $ 5", "x" * 5000 + "7"]
+    table = spark.createDataFrame(list(enumerate(bad + good)), "doc_id bigint, text string")
+    assert sorted(x["doc_id"] for x in scored(table, model).where("predicted = 1").collect()) == list(range(len(bad)))
+
+
 def test_toxicity_held_out(spark):
     from pathrank.llm.toxicity import scored, train
 
