@@ -30,10 +30,16 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents linked by 5-word shingles at a similarity of 0.8 or more the smallest id stays, once; rows without an id all stay."""
-    first = similar_documents(docs, k=5, num=80, den=100).where("component_id = doc_id").select("doc_id").distinct()
-    kept = docs.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return kept.union(docs.where("doc_id is null")).select(COLUMNS)
+    """Of texts linked by 5-word shingles at a similarity of 0.8 or more that of the smallest id stays, once; rows without an id all stay.
+
+    Rows of one id are judged each by its own text. Texts without words are linked with none.
+    """
+    named = docs.withColumn("print", F.xxhash64(F.col("text").cast("string")))
+    found = similar_documents(docs, k=5, num=80, den=100, by_text=True).where("doc_id is not null")
+    first = found.where("component is not null").groupBy("component").agg(F.min(F.struct("doc_id", "print")).alias("least")).select("least.*")
+    alone = found.where("component is null").select("doc_id", "print")
+    kept = named.join(first.union(alone).distinct(), ["doc_id", "print"], "left_semi").dropDuplicates(["doc_id", "print"])
+    return kept.select(COLUMNS).union(docs.where("doc_id is null").select(COLUMNS))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -44,10 +50,9 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes it; those with no words, of which it can take none, stay as they are."""
-    mixed = mix(docs)
-    times = F.when(F.col("size") > 0, F.expr("taken div size")).otherwise(F.lit(1))
-    often = mixed.select("doc_id", times.cast("int").alias("times")).where("times > 0")
-    return docs.join(often, "doc_id").withColumn("again", F.explode(F.sequence(F.lit(1), F.col("times")))).select(COLUMNS)
+    times = F.when(F.col("size") > 0, F.expr("taken div size")).otherwise(F.lit(1)).cast("int")
+    often = mix(docs, keep=COLUMNS).withColumn("times", times).where("times > 0")
+    return often.withColumn("again", F.explode(F.sequence(F.lit(1), F.col("times")))).select("kept.*").select(COLUMNS)
 
 
 def token_files(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -243,7 +243,7 @@ def _degrees(found: DataFrame, overlaps: DataFrame, texts: DataFrame, num: int,
     return sure.union(pairs).groupBy("node").agg(F.sum("linked").alias("linked"))
 
 
-def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text", by_text: bool = False) -> DataFrame:
     """One row per document: id, n_shingles, component_id (smallest id reachable by links), n_links.
 
     Two documents link when den * |A & B| >= num * |A | B| for their sets of distinct
@@ -252,6 +252,9 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     Null and empty texts: n_shingles 0, own id, no links. Texts shorter than k words: one
     shingle, the whole sequence. Repeated rows are kept. An empty table gives no rows; other
     columns are ignored. Ids must be integers and are compared as such.
+
+    by_text adds `print` (xxhash64 of the text) and `component` (the same for all linked sets, null
+    without shingles), which tell rows of one id apart.
     """
     named = docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text"))
     printed = named.withColumn("print", F.xxhash64("text"))
@@ -291,5 +294,6 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     group = nodes.join(final, "node", "left").withColumn("component", F.coalesce("component", "node"))
     smallest = group.groupBy("component").agg(F.min("rep").alias("component_id"))
     n_links = F.coalesce("linked", F.lit(0)) + F.col("texts") - 1
-    where = group.join(smallest, "component").join(degree, "node", "left").select("node", "component_id", n_links.alias("n_links"))
-    return members.join(where, "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    where = group.join(smallest, "component").join(degree, "node", "left").select("node", "component", "component_id", n_links.alias("n_links"))
+    more = ["print", "component"] if by_text else []
+    return members.join(where, "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), *more)

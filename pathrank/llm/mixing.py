@@ -114,8 +114,8 @@ def route(patterns: list[tuple[tuple[int, ...], int]], quotas: list[int], repeat
     return [net.room[a ^ 1] for a in arcs]
 
 
-def mix(docs: DataFrame, sources: str = "array(source)", weights: tuple[float, ...] = (1, 2, 3), repeats: int = 3, seed: int = 17, max_patterns: int = 10_000, bucket_rows: int = 4096, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per document: id, size, sources, source_size, target, taken.
+def mix(docs: DataFrame, sources: str = "array(source)", weights: tuple[float, ...] = (1, 2, 3), repeats: int = 3, seed: int = 17, max_patterns: int = 10_000, bucket_rows: int = 4096, id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
+    """One row per document: id, size, sources, source_size, target, taken, and its columns `keep` as a struct `kept`.
 
     `sources` is a SQL expression of the array of sources that hold a document (null is a
     source of its own). Sources in code point order, null last, weigh `weights` in turn and
@@ -133,6 +133,7 @@ def mix(docs: DataFrame, sources: str = "array(source)", weights: tuple[float, .
         F.col(id_col).cast("bigint").alias(id_col),
         F.sort_array(F.array_distinct(F.expr(sources))).alias("sources"),
         F.coalesce(F.regexp_count(F.col(text_col).cast("string"), F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"),
+        *([F.struct(*keep).alias("kept")] if keep else []),
     )
     sized = staged(sized, "mix-sizes")
     found = sized.groupBy("sources").agg(F.sum("size").alias("size"), F.count("*").alias("n")).limit(max_patterns + 1).collect()
@@ -165,5 +166,5 @@ def mix(docs: DataFrame, sources: str = "array(source)", weights: tuple[float, .
     inside = cut.where("bucket = edge").withColumn("ahead", F.col("before") + F.coalesce(F.sum("size").over(near), F.lit(0)))
     inside = inside.withColumn("extra", F.col("ahead") + F.col("size") / 2 <= F.col("rest"))
     outside = cut.where("edge is null or bucket <> edge").withColumn("extra", F.coalesce(F.col("bucket") < F.col("edge"), F.lit(False)))
-    columns = [id_col, "size", "sources", "source_size", "target", (F.col("size") * (F.col("whole") + F.col("extra").cast("bigint"))).alias("taken")]
+    columns = [id_col, "size", "sources", "source_size", "target", (F.col("size") * (F.col("whole") + F.col("extra").cast("bigint"))).alias("taken"), *(["kept"] if keep else [])]
     return outside.select(columns).union(inside.select(columns))

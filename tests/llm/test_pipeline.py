@@ -91,3 +91,23 @@ def test_stages_against_brute_force(spark):
             want.append((i, start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())))
             start += len(ids)
     assert sorted(map(tuple, after[5].select("doc_id", "start", "n_tokens", "ids_crc32").collect()), key=lambda r: r[1]) == want
+
+
+def test_rows_without_an_id_and_rows_that_share_one(spark):
+    import corpus_pipeline as pipeline
+    from pathrank.llm.mixing import mix
+
+    words = [f"w{i}" for i in range(400)]
+    text = lambda i: " ".join(words[10 * i : 10 * i + 10])
+    data = [(None, text(0)), (None, text(1)), (None, None), (1, text(2)), (1, text(3)), (1, text(3)), (2, text(2)), (3, text(3) + " x"), (4, ""), (5, None), (5, text(4)), (5, ""), (6, text(4)), (7, " ")]
+    docs = spark.createDataFrame([(i, t, "en", ["a", "b", None][n % 3], n) for n, (i, t) in enumerate(data)], ", ".join(["doc_id bigint, text string, lang string, source string, n_chars bigint"]))
+    docs = pipeline.staged(docs, "test-odd-rows")
+    kept = Counter((r["doc_id"], r["text"]) for r in pipeline.one_of_each_group(spark, docs, SF).collect())
+    assert kept == Counter({(None, text(0)): 1, (None, text(1)): 1, (None, None): 1, (1, text(2)): 1, (1, text(3)): 1, (4, ""): 1, (5, None): 1, (5, text(4)): 1, (5, ""): 1, (7, " "): 1})
+
+    taken = Counter()
+    for r in mix(docs, keep=["n_chars"]).collect():
+        taken[r["kept"]["n_chars"]] += r["taken"] // r["size"] if r["size"] else 1
+    mixed = Counter(r["n_chars"] for r in pipeline.mix_sources(spark, docs, SF).collect())
+    assert mixed == +taken
+    assert all(n <= 3 for n in mixed.values()) and {2, 8, 9, 11, 13} <= set(mixed) and any(n in mixed for n in (0, 1))
