@@ -35,7 +35,7 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     Rows of one id are judged each by its own text. Texts without words are linked with none.
     """
     named = docs.withColumn("print", F.xxhash64(F.col("text").cast("string")))
-    found = similar_documents(docs, k=5, num=80, den=100, by_text=True).where("doc_id is not null")
+    found = similar_documents(docs, k=5, num=80, den=100, by_text=True, count_links=False).where("doc_id is not null")
     first = found.where("component is not null").groupBy("component").agg(F.min(F.struct("doc_id", "print")).alias("least")).select("least.*")
     alone = found.where("component is null").select("doc_id", "print")
     kept = named.join(first.union(alone).distinct(), ["doc_id", "print"], "left_semi").dropDuplicates(["doc_id", "print"])

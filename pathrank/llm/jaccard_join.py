@@ -1,86 +1,51 @@
 """Exact self-join of documents by Jaccard similarity of word-shingle sets.
 
-Index lists by position. The hashed shingle universe is cut into k + 1 + c position blocks,
-k being the largest symmetric difference that two linked sets of a size class can have and
-c a slack of an eighth of it. Linked sets then agree wholly on c + 1 blocks at least, so an
-index list is kept per (size class, block, content): a set meets only lists of blocks that
-it equals and skips every other block, and a set with fewer than c + 1 shared lists, less
-its empty blocks, has no link. A set with more than c empty blocks is listed by every
-pair of them, which keeps the guarantee.
-
-Answers from a similar set. Sets that share lists form families; in each the set that shares
-most is the base. A set is compared with its base alone, and the answer kept as the
-difference d to the base. Two sets then differ by |d1| + |d2| - 2 |d1 & d2| elements, so those
-linked with the base need no further comparison among themselves, two with small
-differences are linked without looking, and any other link needs a large overlap of the
-differences. Differences are short and mostly rare, so the prefixes of such overlaps, rarest
-element first, name few pairs; these are worked out exactly. Components need some of these
-links alone; the number of links of a set is counted over all of them, by classes of equal
-sizes where sizes tell.
+Index lists by position. The shingles of a set are put in one order for all sets, rare ones
+first; linked sets then share one of their first shingles (a prefix as long as the threshold
+demands). The prefixes make an index: a list per shingle, cut into blocks by set size, of
+entries with their positions. From a position in a set follows how large a partner may still
+be, so a set visits the blocks within that reach and skips the others, and an entry too far
+back for the overlap that the two sizes need is skipped as well.
+
+Answers from a similar set. In each block the set that shares most lists is the pivot, and the
+sets of the block are compared with it first. Those that link take over its component:
+nothing in a component is compared with its own members again. What is left are sets of
+different components; of these, pairs are dropped whose distances to the same pivot are too
+far apart, and the others compared. Links are counted per component, from the differences of
+its sets to one base: two sets differ by |d1| + |d2| - 2 |d1 & d2| elements, so pairs of
+small differences link without looking and are counted by classes of sizes, and any other
+link needs a large overlap of the differences, which prefixes of these find.
+
+The order of shingles comes from a tally of hashed shingles over all sets: a table of bounded
+size, so that frequent shingles come late. Any order gives the same result.
 
 Sets are compared by 64-bit hashes of their shingles; equal sets are one node.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import zstandard
+from pyspark import Broadcast, TaskContext
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from . import kernels as K
 from .components import components
-from .shared import BROADCAST_ROWS, slices, staged, text_bytes
+from .shared import BROADCAST_ROWS, slices, small_batches, staged, text_bytes, tidied
 
 U64 = np.uint64
-
-
-class SizeClasses:
-    """Size classes such that a set links only within its class and the next one, and the blocks of each."""
-
-    def __init__(self, num: int, den: int):
-        if not 0 < num <= den:
-            raise ValueError("the threshold must lie in (0, 1]")
-        self.num, self.den, self.low, self.blocks, self.slack = num, den, [1], [], []
-
-    def _difference(self, largest_small: int, smallest: int) -> int:
-        top = largest_small + largest_small * self.den // self.num
-        worst = 0
-        for s in range(max(2 * smallest, top - 64), top + 1):
-            worst = max(worst, s - 2 * -(-self.num * s // (self.num + self.den)))
-        return worst
-
-    def of(self, n: int) -> int:
-        while self.low[-1] <= n or len(self.blocks) < len(self.low) - 1:
-            a = self.low[-1]
-            b = max(a + 1, (a - 1) * self.den // self.num + 1)
-            far = self._difference(b - 1, a)
-            self.slack.append(max(1, far // 8))
-            self.blocks.append(far + 1 + self.slack[-1])
-            self.low.append(b)
-        return int(np.searchsorted(self.low, n, side="right")) - 1
-
-
-LEVELS = 512
-
-
-def block_keys(h: np.ndarray, level: int, blocks: int, slack: int) -> tuple[np.ndarray, int]:
-    """Keys of the index lists that the sorted hashes `h` belong to at one size class (the class in the low bits), and how many of them a linked set shares at least."""
-    width = (1 << 64) // blocks
-    cuts = np.searchsorted(h, np.arange(1, blocks, dtype=np.uint64) * U64(width))
-    cuts = np.concatenate(([0], cuts, [len(h)]))
-    sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(K.mix(h))))
-    salt = K.mix(np.arange(blocks, dtype=np.uint64) + U64(level << 32))
-    full = np.diff(cuts) > 0
-    keys = K.mix((sums[cuts[1:]] - sums[cuts[:-1]]) ^ salt)[full]
-    empty = np.flatnonzero(~full)
-    if len(empty) > slack:
-        i, j = np.triu_indices(len(empty), 1)
-        keys = np.concatenate((keys, K.mix(K.mix(salt[empty[i]]) + salt[empty[j]])))
-    return (keys & U64(-LEVELS % (1 << 64))) | U64(level), max(1, slack + 1 - len(empty))
+#: Rows of a list that may meet in one task; longer ones are dealt over several.
+LONG_LIST = 500
+#: Comparisons with one set that may meet in one task.
+COMPARED = 500
+#: The tally: shingles per place, and the logarithms of its least and largest number of places.
+LOAD, LEAST_BITS, MOST_BITS, PIECE_BITS = 16, 12, 22, 16
 
 
 def node_of(h: np.ndarray) -> int:
@@ -88,98 +53,217 @@ def node_of(h: np.ndarray) -> int:
     return int(K.mix(K.mix(h ^ U64(K.BASE)).sum(dtype=np.uint64, keepdims=True) + U64(len(h)))[0].astype(np.int64))
 
 
-def _signer(k: int, num: int, den: int, id_col: str, with_keys: bool, with_text: bool = False, with_print: bool = False):
+def _sets(batch: pa.RecordBatch, column: int, k: int):
+    """(first row, end row, sets) of the texts of a column, about a megabyte at a time."""
+    data, off = text_bytes(batch.column(column))
+    for lo, hi in slices(off, 1 << 20):
+        yield lo, hi, list(K.sets(K.words(data, off[lo : hi + 1], fold=K.LOWER), k))
+
+
+def _signer(k: int, id_col: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        classes = SizeClasses(num, den)
         for batch in batches:
-            data, off = text_bytes(batch.column(1))
-            for lo, hi in slices(off):
-                nodes, sizes, keys, needs = [], [], [], []
-                for h in K.sets(K.words(data, off[lo : hi + 1], fold=K.LOWER), k):
-                    sizes.append(len(h))
-                    nodes.append(node_of(h) if len(h) else None)
-                    if with_keys:
-                        level = classes.of(len(h)) if len(h) else 0
-                        for c in (level, level - 1):
-                            own, need = block_keys(h, c, classes.blocks[c], classes.slack[c]) if len(h) and c >= 0 else (np.zeros(0, np.uint64), 1)
-                            keys.append(own.view(np.int64))
-                            needs.append(need)
-                out = [batch.column(0).slice(lo, hi - lo), pa.array(sizes, pa.int64()), pa.array(nodes, pa.int64())]
-                names = [id_col, "n_shingles", "node"]
-                if with_keys:
-                    for c in (0, 1):
-                        at = np.cumsum([0, *map(len, keys[c::2])])
-                        out += [pa.LargeListArray.from_arrays(at, np.concatenate(keys[c::2])).cast(pa.list_(pa.int64())), pa.array(needs[c::2], pa.int32())]
-                        names += [f"keys_{c}", f"need_{c}"]
-                if with_print:
-                    out.append(batch.column(2).slice(lo, hi - lo))
-                    names.append("print")
-                if with_text:
-                    out.append(batch.column(1).slice(lo, hi - lo))
-                    names.append("text")
-                yield pa.RecordBatch.from_arrays(out, names)
-
-    return run
+            for lo, hi, sets in _sets(batch, 1, k):
+                nodes = pa.array([node_of(h) if len(h) else None for h in sets], pa.int64())
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(list(map(len, sets)), pa.int64()), nodes, batch.column(2).slice(lo, hi - lo)], [id_col, "n_shingles", "node", "print"])
+
+    return tidied(run)
+
+
+def _tallier(k: int, bits: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(1 << bits, dtype=np.uint32)
+        for batch in batches:
+            for _, _, sets in _sets(batch, 0, k):
+                np.add.at(counts, (np.concatenate(sets) >> U64(64 - bits)).astype(np.int64), 1)
+        pieces = [(i, zstandard.compress(x.tobytes(), 1)) for i, x in enumerate(counts.reshape(-1, 1 << min(bits, PIECE_BITS))) if x.any()]
+        side = TaskContext.get().partitionId() // 256
+        yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in pieces], pa.int32()), pa.array([side] * len(pieces), pa.int32()), pa.array([x for _, x in pieces], pa.binary())], ["piece", "side", "counts"])
+
+    return tidied(run)
+
+
+def _added(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+    total = sum(np.frombuffer(zstandard.decompress(x.as_py()), np.uint32).astype(np.uint64) for x in table.column("counts"))
+    small = np.minimum(total, (1 << 32) - 1).astype(np.uint32)
+    return pa.table({"piece": pa.array([key[0].as_py()], pa.int32()), "side": pa.array([0], pa.int32()), "counts": pa.array([zstandard.compress(small.tobytes(), 1)], pa.binary())})
+
+
+def _ranks(texts: DataFrame, k: int, shingles: int) -> tuple[np.ndarray, int]:
+    """(rank per place of the tally, the rank from which a list may be long); MOST_BITS bound its size."""
+    bits = min(MOST_BITS, max(LEAST_BITS, math.ceil(math.log2(max(1, shingles / LOAD)))))
+    parts = texts.mapInArrow(_tallier(k, bits), "piece int, side int, counts binary")
+    for keys in (["piece", "side"], ["piece"]):  # a piece of many tasks is added up in two steps
+        parts = parts.groupBy(*keys).applyInArrow(_added, "piece int, side int, counts binary")
+    counts = np.zeros(1 << bits, dtype=np.uint32)
+    pieces = counts.reshape(-1, 1 << min(bits, PIECE_BITS))
+    with small_batches(texts.sparkSession):
+        found = parts.collect()
+    for row in found:
+        pieces[row["piece"]] = np.frombuffer(zstandard.decompress(row["counts"]), np.uint32)
+    rank = lambda x: np.round(2000 * np.log2(1.0 + x)).astype(np.uint16)
+    usual = counts.mean()
+    return rank(counts), int(rank(usual + max(LONG_LIST, 6 * math.sqrt(usual))))
+
+
+def _prefixer(k: int, num: int, den: int, ranks: Broadcast, long: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rank = ranks.value
+        shift = U64(65 - len(rank).bit_length())
+        for batch in batches:
+            for _, _, sets in _sets(batch, 0, k):
+                sets = [h for h in sets if len(h)]
+                first, short = [], []
+                for h in sets:
+                    r = rank[(h >> shift).astype(np.int64)]
+                    p = len(h) - -(-num * len(h) // den) + 1
+                    head = np.flatnonzero(r <= np.partition(r, p - 1)[p - 1])
+                    head = head[np.argsort(r[head], kind="stable")][:p]  # ties by the hash
+                    first.append(h[head].view(np.int64))
+                    short.append(int(np.searchsorted(r[head], long)))
+                at = np.cumsum([0, *map(len, first)])
+                flat = np.concatenate(first) if first else np.zeros(0, np.int64)
+                columns = [pa.array([node_of(h) for h in sets], pa.int64()), pa.array(list(map(len, sets)), pa.int64()), pa.array(short, pa.int32()), pa.LargeListArray.from_arrays(at, flat).cast(pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays(columns, ["node", "n", "short", "prefix"])
+
+    return tidied(run)
 
 
 def _set_maker(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            data, off = text_bytes(batch.column(1))
-            for lo, hi in slices(off):
-                sets = list(K.sets(K.words(data, off[lo : hi + 1], fold=K.LOWER), k))
+            for lo, hi, sets in _sets(batch, 1, k):
                 at = np.cumsum([0, *map(len, sets)])
                 held = pa.LargeListArray.from_arrays(at, np.concatenate(sets).view(np.int64)).cast(pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), held], ["node", "set"])
 
-    return run
-
-
-def _shared(listed: DataFrame) -> DataFrame:
-    """Rows of lists with two sets or more, with the smallest set of the list and their number."""
-    whole = Window.partitionBy("key")
-    return listed.withColumn("pivot", F.min("node").over(whole)).withColumn("members", F.count("*").over(whole)).where("members > 1")
-
+    return tidied(run)
 
-def _families(lists: DataFrame) -> DataFrame:
-    """(node, family, base): sets connected through lists, and the one of most shared places."""
-    pairs = lists.where("node <> pivot").select(F.col("node").alias("a"), F.col("pivot").alias("b")).distinct()
-    family = components(pairs, "join-family").withColumnRenamed("component", "family")
-    shared = lists.groupBy("node").agg(F.sum("members").alias("shared"))
-    placed = family.join(shared, "node")
-    base = placed.groupBy("family").agg(F.max_by("node", F.struct("shared", "node")).alias("base"))
-    return family.join(base, "family")
 
+def _lists(prefixes: DataFrame) -> DataFrame:
+    """(token, node, n, at) of the lists that more than one set is in; entries of long lists are kept unseen, so that none meets in one task."""
+    entries = prefixes.select("node", "n", "short", F.posexplode("prefix").alias("at", "token"))
+    deal = F.when(F.col("at") < F.col("short"), 0).otherwise(1 + F.pmod("node", F.lit(1 << 20)))
+    entries = entries.select("token", "node", (F.col("n") * (1 << 31) + F.col("at")).alias("spot"), deal.alias("deal"))
+    together = Window.partitionBy("token", "deal")
+    shared = entries.withColumn("least", F.min("node").over(together)).withColumn("most", F.max("node").over(together))
+    return shared.where("deal > 0 or least <> most").select("token", "node", F.shiftright("spot", 31).alias("n"), F.col("spot").bitwiseAND(F.lit((1 << 31) - 1)).cast("int").alias("at"))
 
-def _differences(families: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Per set: its difference to the base, the size of both, and whether it links with the base."""
-    own = families.join(sets, "node")
-    base = sets.select(F.col("node").alias("base"), F.col("set").alias("base_set"))
-    both = own.join(base, "base").withColumn("added", F.array_except("set", "base_set")).withColumn("gone", F.array_except("base_set", "set"))
-    common = F.size("set") - F.size("added")
-    return both.select(
-        "node",
-        "family",
-        "base",
-        F.size("set").cast("bigint").alias("n"),
-        (F.size("added") + F.size("gone")).cast("bigint").alias("far"),
-        (den * common >= num * (F.size("base_set") + F.size("added"))).alias("near"),
-        F.concat("added", "gone").alias("diff"),
-    ).withColumn("most", F.expr(f"cast(floor((n + floor(n * {den} / {num})) * {den - num} / {den + num}) as bigint)"))
 
+class Threshold:
+    """SQL of what a similarity of num / den demands of sets of n_a and n_b elements."""
 
-def _side(df: DataFrame, name: str, *columns: str) -> DataFrame:
-    return df.select("family", *[F.col(c).alias(f"{c}_{name}") for c in columns])
-
-
-def _allowed(num: int, den: int) -> str:
-    """SQL of the largest symmetric difference of two linked sets of n_a and n_b elements."""
-    return f"(n_a + n_b - 2 * ceil({num} * (n_a + n_b) / {num + den}))"
+    def __init__(self, num: int, den: int):
+        if not 0 < num <= den:
+            raise ValueError("the threshold must lie in (0, 1]")
+        self.num, self.den = num, den
+        self.overlap = f"cast(ceil({num} * (n_a + n_b) / {num + den}) as bigint)"
+        self.differ = f"(n_a + n_b - 2 * {self.overlap})"
+        self.sizes = f"least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num}"
+
+    def block(self, n: str) -> Column:
+        """The block of a list for sets of n elements; linked sets lie in the same or in neighbouring ones."""
+        return F.floor(F.log(F.expr(f"double({n})")) / math.log(self.den / self.num)) if self.num < self.den else F.expr(f"bigint({n})")
+
+
+def _small(df: DataFrame) -> DataFrame:
+    """A staged table of a few numbers per row, sent to all tasks while its rows are few enough."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def _beside(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b, ...) with both sets; those of a much compared b are dealt over several tasks. Of the sets only those of the pairs move."""
+    often = staged(pairs.groupBy("b").agg(F.ceil(F.count("*") / COMPARED).alias("deals")), "join-often")
+    held = sets.select(F.col("node").alias("b"), F.col("set").alias("set_b")).join(_small(often), "b")
+    dealt = held.select("b", "set_b", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("deals") - 1)).alias("deal"))
+    placed = staged(pairs.join(_small(often), "b").withColumn("deal", F.pmod("a", "deals")).drop("deals"), "join-placed")
+    own = sets.select(F.col("node").alias("a"), F.col("set").alias("set_a")).join(_small(placed), "a")
+    return own.join(dealt, ["b", "deal"]).drop("deal")
+
+
+def _compared(pairs: DataFrame, sets: DataFrame, t: Threshold) -> DataFrame:
+    """(a, b, far, linked): elements that are in one of the two sets alone, and whether the sets link."""
+    common = F.size(F.array_intersect("set_a", "set_b"))
+    both = _beside(pairs, sets).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
+    return both.select("a", "b", F.expr("n_a + n_b - 2 * common").alias("far"), F.expr(f"common * {t.den} >= {t.num} * (n_a + n_b - common)").alias("linked"))
+
+
+def _labelled(lists: DataFrame, labels: DataFrame | None) -> DataFrame:
+    """The lists with the component that each set is known to be in, those of one component only left out."""
+    if labels is None:
+        return lists.withColumn("label", F.col("node")).withColumn("alone", F.lit(True))
+    named = lists.join(labels.withColumnRenamed("component", "label"), "node", "left").withColumn("alone", F.col("label").isNull()).withColumn("label", F.coalesce("label", "node"))
+    named = staged(named, "join-labelled")
+    open_ = named.groupBy("token").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("token")
+    return named.join(open_, "token", "left_semi")
+
+
+def _fits(t: Threshold) -> str:
+    return f"label_a <> label_b and {t.sizes} and n_a - at_a >= {t.overlap} and n_b - at_b >= {t.overlap}"
+
+
+def _side(df: DataFrame, name: str, *columns: str) -> list[Column]:
+    return [F.col(c).alias(f"{c}_{name}") for c in columns]
+
+
+def _tries(lists: DataFrame, shared: DataFrame, t: Threshold) -> DataFrame:
+    """Pairs (a, b) of a set and a pivot of its blocks: of sets in no component yet, else of all, the one in most lists."""
+    placed = lists.join(shared, "node").withColumn("block", t.block("n"))
+    pivots = placed.groupBy("token", "block").agg(F.max(F.struct("alone", "shared", "node", "n", "at", "label")).alias("p")).select("token", "block", *[F.col(f"p.{c}").alias(f"{c}_b") for c in ("node", "n", "at", "label")])
+    near = placed.select("token", F.explode(F.array(F.col("block"), F.col("block") - 1)).alias("block"), *_side(placed, "a", "node", "n", "at", "label"))
+    return near.join(pivots, ["token", "block"]).where(_fits(t)).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
+
+
+def _rest(lists: DataFrame, seen: DataFrame, t: Threshold) -> DataFrame:
+    """Pairs (a, b) of different components that positions and distances to a common pivot let link; b is no larger than a."""
+    known = lists.join(seen, "node", "left").withColumn("base", F.coalesce("base", "node")).withColumn("far", F.coalesce("far", F.lit(0)))
+    columns = ("node", "n", "at", "label", "base", "far")
+    ahead = f"n - ceil(2 * {t.num} * n / {t.num + t.den}) + 1"  # a smaller set need not be listed further
+    index = known.where(f"at < {ahead}").select("token", t.block("n").alias("block"), *_side(known, "b", *columns))
+    reach = f"least(n, (n - at) * {t.num + t.den} / {t.num} - n)"
+    probe = known.withColumns({"low": t.block(f"greatest(1, ceil({t.num} * n / {t.den}))"), "high": t.block(f"greatest(1, {reach})")}).where("low <= high")
+    probe = probe.select("token", F.explode(F.sequence("low", "high")).alias("block"), *_side(known, "a", *columns))
+    fits = f"(n_b < n_a or n_b = n_a and node_b < node_a) and {_fits(t)} and (base_a <> base_b or abs(far_a - far_b) <= {t.differ})"
+    return probe.join(index, ["token", "block"]).where(fits).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
+
+
+def _untried(pairs: DataFrame, done: DataFrame) -> DataFrame:
+    return pairs.join(done.select("a", "b").union(done.select("b", "a")), ["a", "b"], "left_anti")
+
+
+def _linked(lists: DataFrame, sets: DataFrame, t: Threshold, rounds: int = 2) -> tuple[DataFrame, DataFrame]:
+    """(links, (node, shared)): links (a, b) that connect what all links do, and in how many lists a set is."""
+    shared = staged(lists.groupBy("node").agg(F.count("*").alias("shared")), "join-shared")
+    done, labels, seen = None, None, None
+    for _ in range(rounds):  # sets in no component yet meet a pivot of their own
+        pairs = _tries(_labelled(lists, labels), shared, t)
+        pairs = staged(pairs if done is None else _untried(pairs, done), "join-tries")
+        found = staged(_compared(pairs, sets, t), "join-tried")
+        if seen is None:  # the pivot of most lists that a set was compared with
+            bases = found.join(shared.select(F.col("node").alias("b"), "shared"), "b").groupBy(F.col("a").alias("node")).agg(F.max(F.struct("shared", "b", "far")).alias("p"))
+            seen = staged(bases.select("node", F.col("p.b").alias("base"), F.col("p.far").alias("far")), "join-bases")
+        new = found.where("linked").limit(1).count() > 0
+        done = found if done is None else done.union(found)
+        if not new:
+            break
+        labels = components(done.where("linked").select("a", "b"), "join-labels")
+    left = staged(_untried(_rest(_labelled(lists, labels), seen, t), done), "join-rest")
+    last = staged(_compared(left, sets, t), "join-tried")
+    return done.union(last).where("linked").select("a", "b"), shared
+
+
+def _differences(families: DataFrame, sets: DataFrame, t: Threshold) -> DataFrame:
+    """Per set of a family: its size, and its difference to the base."""
+    pairs = staged(families.select(F.col("node").alias("a"), F.col("base").alias("b"), "family"), "join-families")
+    both = _beside(pairs, sets).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
+    most = f"cast(floor((n + floor(n * {t.den} / {t.num})) * {t.den - t.num} / {t.den + t.num}) as bigint)"  # to any set that it links with
+    sized = both.select(F.col("a").alias("node"), "family", F.size("set_a").cast("bigint").alias("n"), F.size("diff").cast("bigint").alias("far"), "diff")
+    return sized.withColumn("most", F.expr(most))
 
 
-def _overlaps(found: DataFrame, num: int, den: int) -> DataFrame:
+def _overlaps(found: DataFrame, t: Threshold) -> DataFrame:
     """Linked pairs (a, b) whose differences are too long to tell by their sizes alone: they overlap."""
-    allowed = _allowed(num, den)
+    allowed = t.differ
     extent = found.groupBy("family").agg(F.max("far").alias("longest"), F.min("n").alias("n_b")).withColumnRenamed("family", "extent_family")
     # a partner's difference is at most `longest`, and at most far + most
     open_ = found.withColumn("n_a", F.col("n")).join(extent, F.col("family") == F.col("extent_family"))
@@ -196,7 +280,7 @@ def _overlaps(found: DataFrame, num: int, den: int) -> DataFrame:
     overlap = f"ceil((far_a + far_b - {allowed}) / 2)"  # so many elements at least, thus a common one with as many from it on in both
     fits = F.expr(
         "(far_a > far_b or far_a = far_b and node_a > node_b) and far_a - far_b <= least(most_a, most_b)"
-        f" and least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num} and far_a + far_b > {allowed}"
+        f" and {t.sizes} and far_a + far_b > {allowed}"
         f" and rank_a <= far_a - {overlap} + 1 and rank_b <= far_b - {overlap} + 1"
     )
     named = large.join(less, ["family", "token"]).where(fits).select("node_a", "n_a", "far_a", "node_b", "n_b", "far_b").distinct()
@@ -205,95 +289,75 @@ def _overlaps(found: DataFrame, num: int, den: int) -> DataFrame:
     return tried.where(f"far_a + far_b - 2 * size(array_intersect(diff_a, diff_b)) <= {allowed}").select(F.col("node_a").alias("a"), F.col("node_b").alias("b"))
 
 
-def _links(found: DataFrame, overlaps: DataFrame, num: int, den: int) -> DataFrame:
-    """Links (a, b) that connect what all links do: with the base, by sizes alone with one set of each size that links with the base, and by overlap."""
-    allowed = _allowed(num, den)
-    direct = found.where("near and node <> base").select(F.col("node").alias("a"), F.col("base").alias("b"))
-    open_ = found.join(found.where("not near").select("family").distinct(), "family", "left_semi")
-
-    far = _side(open_.where("not near and far <= most"), "a", "node", "n", "far")
-    close = open_.where("far <= most")
-    told = close.where("near").groupBy("family", "n", "far").agg(F.min("node").alias("node"))  # the rest of them link with the base too
-    small = [
-        far.join(_side(told, "b", "node", "n", "far"), "family").where(f"far_a + far_b <= {allowed}"),
-        far.join(_side(close.where("not near"), "b", "node", "n", "far"), "family").where(f"node_a > node_b and far_a + far_b <= {allowed}"),
-    ]
-    out = direct.union(overlaps)
-    for part in small:
-        out = out.union(part.select(F.col("node_a").alias("a"), F.col("node_b").alias("b")))
-    return out.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-
-
-def _degrees(found: DataFrame, overlaps: DataFrame, texts: DataFrame, num: int, den: int) -> DataFrame:
+def _degrees(found: DataFrame, overlaps: DataFrame, texts: DataFrame, t: Threshold) -> DataFrame:
     """(node, linked): how many different texts the sets linked with each set have, over all its links.
 
     Links that the sizes of differences tell are counted by classes of (n, far); the others are pairs.
     """
-    allowed = _allowed(num, den)
+    allowed = t.differ
     own = found.where("far <= most").select("node", "family", "n", "far").join(texts, "node")
     classes = own.groupBy("family", "n", "far").agg(F.sum("texts").alias("texts"))
     bars = classes.groupBy("family", F.col("n").alias("n_b")).agg(F.collect_list(F.struct("far", "texts")).alias("bars"))
-    met = classes.select("family", F.col("n").alias("n_a"), "far").join(bars, "family").where(f"least(n_a, n_b) * {den} >= greatest(n_a, n_b) * {num}")
+    met = classes.select("family", F.col("n").alias("n_a"), "far").join(bars, "family").where(t.sizes)
     met = met.withColumn("room", F.expr(f"{allowed} - far"))
     told = met.select("family", F.col("n_a").alias("n"), "far", F.expr("aggregate(bars, 0L, (sum, x) -> sum + if(x.far <= room, x.texts, 0L))").alias("told"))
     told = told.groupBy("family", "n", "far").agg(F.sum("told").alias("told"))
-    itself = F.expr(f"if(2 * far <= 2 * n - 2 * ceil({2 * num} * n / {num + den}), texts, 0L)")
+    itself = F.expr(f"if(2 * far <= 2 * n - 2 * ceil({2 * t.num} * n / {t.num + t.den}), texts, 0L)")
     sure = own.join(told, ["family", "n", "far"]).select("node", (F.col("told") - itself).alias("linked"))
     pairs = overlaps.union(overlaps.select("b", "a")).toDF("node", "other").join(texts.withColumnRenamed("node", "other"), "other").select("node", F.col("texts").alias("linked"))
     return sure.union(pairs).groupBy("node").agg(F.sum("linked").alias("linked"))
 
 
-def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text", by_text: bool = False) -> DataFrame:
+def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text", by_text: bool = False, count_links: bool = True) -> DataFrame:
     """One row per document: id, n_shingles, component_id (smallest id reachable by links), n_links.
 
     Two documents link when den * |A & B| >= num * |A | B| for their sets of distinct
     k-word shingles (A-Z in lower case). n_links counts all links to different texts; copies
-    of one text count once, and a document has no link to its own.
+    of one text count once, and a document has no link to its own; without `count_links` the
+    column is left out, and links inside a component need not be looked at.
     Null and empty texts: n_shingles 0, own id, no links. Texts shorter than k words: one
-    shingle, the whole sequence. Repeated rows are kept. An empty table gives no rows; other
+    shingle, the whole sequence. Repeated rows are kept. A row without an id links as others
+    do, by its text: its component_id is the smallest id of the others, null if none has one.
+    Rows of one id are judged each by its own text. An empty table gives no rows; other
     columns are ignored. Ids must be integers and are compared as such.
 
     by_text adds `print` (xxhash64 of the text) and `component` (the same for all linked sets, null
     without shingles), which tell rows of one id apart.
     """
-    named = docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text"))
-    printed = named.withColumn("print", F.xxhash64("text"))
-    members = staged(printed.mapInArrow(_signer(k, num, den, id_col, False, with_print=True), f"{id_col} bigint, n_shingles bigint, node bigint, print bigint"), "join-members")
+    t = Threshold(num, den)
+    named = docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text")).withColumn("print", F.xxhash64("text"))
+    members = staged(named.mapInArrow(_signer(k, id_col), f"{id_col} bigint, n_shingles bigint, node bigint, print bigint"), "join-members")
     texts_of = members.where("node is not null").groupBy("node", "print").agg(F.min(id_col).alias("rep"))
-    nodes = texts_of.groupBy("node").agg(F.min("rep").alias("rep"), F.count("*").alias("texts"))
-
-    repeated = members.groupBy(id_col).count().where("count > 1").limit(1).count() > 0  # such ids may stand for several texts
-    reps = nodes.select(F.col("rep").alias(id_col))
-    alone = not repeated and reps.count() <= BROADCAST_ROWS
-    given = named.join(F.broadcast(reps), id_col, "left_semi") if alone else named
-    signed = given.mapInArrow(_signer(k, num, den, id_col, True), f"{id_col} bigint, n_shingles bigint, node bigint, keys_0 array<bigint>, need_0 int, keys_1 array<bigint>, need_1 int").where("node is not null")
-    parts = ["keys_0", "need_0", "keys_1", "need_1"]
-    once = signed.select("node", *parts) if alone else signed.groupBy("node").agg(*[F.first(c).alias(c) for c in parts])
-    both = F.array(*[F.struct(F.col(f"keys_{c}").alias("keys"), F.col(f"need_{c}").alias("need")) for c in (0, 1)])
-    listed = once.select("node", F.explode(both).alias("side")).select("node", "side.need", F.explode("side.keys").alias("key"))
-    lists = staged(_shared(listed), "join-lists")
-    for _ in range(2):  # sets that share too few lists have no link; without them other lists end
-        level = F.col("key").bitwiseAND(F.lit(LEVELS - 1)).alias("level")
-        enough = lists.groupBy("node", level).agg(F.count("*").alias("shared"), F.max("need").alias("least")).where("shared >= least").select("node", "level")
-        lists = staged(_shared(lists.withColumn("level", level).join(enough, ["node", "level"], "left_semi").select("node", "need", "key")), "join-lists")
-    families = staged(_families(lists), "join-families")
-
-    wanted = staged(families.select("node").join(nodes, "node").select(F.col("rep").alias(id_col), "node", "texts"), "join-wanted")
-    ends = wanted.drop("texts")
-    side = F.broadcast(ends) if ends.count() <= BROADCAST_ROWS else ends
-    texts = named.join(side, id_col).select("node", "text")
-    if repeated:
-        texts = named.mapInArrow(_signer(k, num, den, id_col, False, True), f"{id_col} bigint, n_shingles bigint, node bigint, text string").join(side.drop(id_col), "node").groupBy("node").agg(F.first("text").alias("text"))
-    sets = staged(texts.mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
-    found = staged(_differences(families, sets, num, den), "join-differences")
-    overlaps = staged(_overlaps(found, num, den), "join-overlaps")
-    links = staged(_links(found, overlaps, num, den), "join-links")
-    final = components(links, "join-components")
-
-    degree = _degrees(found, overlaps, wanted.select("node", "texts"), num, den)
+    first = F.min(F.struct(F.col("rep").isNull(), "rep", "print"))
+    nodes = staged(texts_of.groupBy("node").agg(first.alias("first"), F.count("*").alias("texts")).select("node", "first.rep", "first.print", "texts"), "join-nodes")
+    shingles = members.agg(F.sum("n_shingles")).first()[0] or 0
+
+    def rows_of(reps: DataFrame, how: str) -> DataFrame:
+        ends = reps.withColumnRenamed("print", "rep_print")
+        return named.join(F.broadcast(ends) if ends.count() <= BROADCAST_ROWS else ends, named["print"].eqNullSafe(F.col("rep_print")) & named[id_col].eqNullSafe(F.col("rep")), how)
+
+    texts = rows_of(nodes.select("rep", "print"), "left_semi").select("text")
+    ranks, long = _ranks(texts, k, shingles)
+    held = docs.sparkSession.sparkContext.broadcast(ranks)
+    prefixes = texts.mapInArrow(_prefixer(k, num, den, held, long), "node bigint, n bigint, short int, prefix array<bigint>")
+    lists = staged(_lists(prefixes), "join-lists")
+
+    wanted = staged(lists.select("node").distinct().join(nodes, "node"), "join-wanted")
+    sets = staged(rows_of(wanted.select("node", "rep", "print"), "inner").select("node", "text").mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
+    if sets.count() > wanted.count():  # rows that repeat in id and text
+        lists, sets = staged(lists.distinct(), "join-lists"), staged(sets.groupBy("node").agg(F.first("set").alias("set")), "join-sets")
+    links, shared = _linked(lists, sets, t)
+    final = staged(components(links, "join-components"), "join-components")
+
     group = nodes.join(final, "node", "left").withColumn("component", F.coalesce("component", "node"))
     smallest = group.groupBy("component").agg(F.min("rep").alias("component_id"))
-    n_links = F.coalesce("linked", F.lit(0)) + F.col("texts") - 1
-    where = group.join(smallest, "component").join(degree, "node", "left").select("node", "component", "component_id", n_links.alias("n_links"))
-    more = ["print", "component"] if by_text else []
-    return members.join(where, "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), *more)
+    where = group.join(smallest, "component")
+    if count_links:
+        base = final.join(shared, "node").groupBy("component").agg(F.max_by("node", F.struct("shared", "node")).alias("base"))
+        families = final.join(base, "component").withColumnRenamed("component", "family")
+        found = staged(_differences(families, sets, t), "join-differences")
+        overlaps = staged(_overlaps(found, t), "join-overlaps")
+        degree = _degrees(found, overlaps, wanted.select("node", "texts"), t)
+        where = where.join(degree, "node", "left").withColumn("n_links", F.coalesce("linked", F.lit(0)) + F.col("texts") - 1)
+    more = [*([F.coalesce("n_links", F.lit(0)).alias("n_links")] if count_links else []), *(["print", "component"] if by_text else [])]
+    return members.join(where.drop("print"), "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), *more)

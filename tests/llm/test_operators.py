@@ -82,21 +82,59 @@ def test_jaccard_join(docs):
     assert twice.where("doc_id = 500").count() == 2
 
 
-@pytest.mark.parametrize(("num", "den"), [(90, 100), (80, 100), (7, 10)])
-def test_size_classes_hold_their_guarantee(num, den):
-    from pathrank.llm.jaccard_join import SizeClasses, block_keys
-
-    classes, r = SizeClasses(num, den), np.random.default_rng(3)
-    for n in [*range(1, 60), 150, 400]:
-        for _ in range(6):
-            x = np.unique(r.integers(0, 1 << 63, n).astype(np.uint64))
-            y = np.unique(np.concatenate((r.permutation(x)[r.integers(0, n // 5 + 1) :], r.integers(0, 1 << 63, r.integers(0, n // 5 + 1)).astype(np.uint64))))
-            common = len(np.intersect1d(x, y))
-            if len(y) and den * common >= num * (len(x) + len(y) - common) and common < max(len(x), len(y)):
-                a, b = sorted((classes.of(len(x)), classes.of(len(y))))
-                assert b - a <= 1
-                (k, need), (j, other) = (block_keys(z, a, classes.blocks[a], classes.slack[a]) for z in (x, y))
-                assert len(np.intersect1d(k, j)) >= max(need, other)
+def test_join_of_rows_without_an_id(spark):
+    from pathrank.llm.jaccard_join import similar_documents
+
+    words = [f"w{i}" for i in range(200)]
+    base, near = " ".join(words[:61]), " ".join([*words[:60], "other"])
+    other, close = " ".join(words[100:170]), " ".join([*words[101:170], "more"])
+    data = [(None, base), (7, near), (None, other), (None, close), (9, None), (None, ""), (8, base + " end"), (8, "else"), (8, "else"), (None, None)]
+    docs = spark.createDataFrame(data, "doc_id bigint, text string")
+    for rows in (docs, docs.where("doc_id is null or doc_id <> 8")):  # ids that repeat change nothing
+        got = Counter((r["doc_id"], r["n_shingles"], r["component_id"], r["n_links"]) for r in similar_documents(rows).collect())
+        links = 2 if rows is docs else 1
+        want = [(None, 59, 7, links), (7, 59, 7, links), (None, 68, None, 1), (None, 68, None, 1), (9, 0, 9, 0), (None, 0, None, 0), (None, 0, None, 0)]
+        assert got == Counter(want + ([(8, 60, 7, 2), (8, 1, 8, 0), (8, 1, 8, 0)] if rows is docs else []))
+
+
+@pytest.mark.parametrize(("num", "den"), [(90, 100), (80, 100), (1, 2), (1, 1)])
+def test_join_of_two_crowds_and_long_lists(spark, monkeypatch, num, den):
+    """Two crowds of near copies that share most of their text, a passage in many texts, and lists dealt over tasks."""
+    from pathrank.llm import jaccard_join
+
+    monkeypatch.setattr(jaccard_join, "LONG_LIST", 12)
+    monkeypatch.setattr(jaccard_join, "COMPARED", 7)
+    r = random.Random(31)
+    one = [f"a{r.randrange(10**6)}" for _ in range(80)]
+    two = one[:62] + [f"b{r.randrange(10**6)}" for _ in range(18)]
+    passage = [f"p{i}" for i in range(12)]
+    texts = []
+    for base in (one, two):
+        for _ in range(30):
+            w = list(base)
+            for _ in range(r.randrange(5)):
+                w[r.randrange(len(w))] = f"c{r.randrange(10**6)}"
+            texts.append(" ".join(w))
+    texts += [" ".join(passage + [f"d{r.randrange(10**6)}" for _ in range(r.randrange(1, 9))]) for _ in range(40)]
+    texts += [" ".join(passage[: r.randrange(1, 12)]) for _ in range(10)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    sets = [{tuple(w[j : j + 3]) for j in range(len(w) - 2)} if len(w) > 2 else {tuple(w)} for w in map(str.split, texts)]
+    linked = lambda a, b: den * len(a & b) >= num * len(a | b)
+    up = list(range(len(sets)))
+
+    def top(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i, x in enumerate(sets):
+        for j in range(i):
+            if linked(x, sets[j]) and top(i) != top(j):
+                up[max(top(i), top(j))] = min(top(i), top(j))
+    want = {i: (top(i), sum(linked(x, sets[j]) and texts[j] != texts[i] for j in {texts[j]: j for j in range(len(sets))}.values())) for i, x in enumerate(sets)}
+    assert {x["doc_id"]: (x["component_id"], x["n_links"]) for x in jaccard_join.similar_documents(docs, 3, num, den).collect()} == want
+    alone = jaccard_join.similar_documents(docs, 3, num, den, count_links=False)
+    assert "n_links" not in alone.columns and {x["doc_id"]: x["component_id"] for x in alone.collect()} == {i: c for i, (c, _) in want.items()}
 
 
 def test_token_counts_and_files(spark, docs, tmp_path):
@@ -330,16 +368,45 @@ def test_toxicity(spark, docs):
         data.append((" ".join(w), toxic))
     model = fit(data)
     assert restore("1d10t", model.chars) == "idiot" and restore("idiooooot", model.chars) == "idiot"
-    assert spaced("a i d i o t here".split(" ")) == ["aidiot"] and spaced(["x", "y"]) == []
+    assert spaced("a i d i o t here".split(" ")) == ["a i d i o t"] and spaced(["x", "y"]) == []
     cases = [(1, "the idiot"), (2, "The 1D10T!"), (3, "the i d i o t here"), (4, "the verstupidheit"), (5, "the house"), (6, None), (7, ""), (8, "house " * 3000 + "moron"), (9, "idiooooot")]
     table = spark.createDataFrame(cases, "doc_id bigint, text string").withColumn("score", F.lit(7))
     got = {x["doc_id"]: (x["score"], x["predicted"]) for x in scored(table, model).collect()}
     assert [i for i, x in sorted(got.items()) if x[1]] == [1, 2, 3, 4, 8, 9]
     assert all(0 <= x[0] <= 1 for x in got.values()) and got[6] == got[7] == got[5]
+    split = ["the idi ot", "id io t it", "i d iot", "a 1d 10t", "IDI-\tOT", "i  d\n i o t.", "id 1000t"]
+    whole = ["an id", "i do it", "the idle ot", "id i", "idi", "1 d 1 0 0", "mor" + " x" * 50 + " on"]
+    table = spark.createDataFrame(list(enumerate(split + whole)), "doc_id bigint, text string")
+    assert sorted(x["doc_id"] for x in scored(table, model).where("predicted = 1").collect()) == list(range(len(split)))
     assert scored(empty(docs), model).count() == 0
     assert fit([]).score(set()) == 0.0 and fit([("a", 1)]).rest == 1.0
 
 
+def test_restoring_against_all_paths_of_the_lattice():
+    from itertools import product
+
+    from pathrank.llm.toxicity import CharModel, lattice, restore
+
+    model = CharModel({"idiot": 9, "idle": 7, "hat": 20, "hate": 5, "the": 30, "too": 8, "to": 25, "ten": 4, "one": 6, "a": 11, "béé": 2})
+
+    def value(text, cost):
+        for word in text.split(" "):
+            s = f"^^{word}$"
+            cost += sum(model.log(s[i : i + 2], s[i + 2]) for i in range(len(s) - 2))
+        return cost
+
+    r = random.Random(12)
+    runs = ["1d10t", "i d iot", "t0 0 ten", "hhh4t3", "id*ot", "7oo", "t o", "$", "é é", "!!1", "the hat"]
+    runs += ["".join(r.choice("iidothae013*! $é") for _ in range(r.randint(1, 7))).strip() or "x" for _ in range(60)]
+    for run in runs:
+        run = " ".join(run.split())
+        ways = {}
+        for path in product(*lattice(run)):
+            text = "".join(piece for piece, _ in path)
+            ways[text] = max(ways.get(text, -1e9), value(text, sum(cost for _, cost in path)))
+        assert ways[restore(run, model)] == pytest.approx(max(ways.values())), run
+
+
 def test_toxicity_disguised_at_any_place(spark):
     from pathrank.llm.toxicity import disguised, fit, restore, scored
 
