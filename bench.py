@@ -17,12 +17,13 @@ from pathrank.plans.planner import Policy
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "4")
 KAPPA = 10
-#: graph: (engine, paths)
+#: As many paths for every engine of a graph, in waves of WAVE. placed_scan compares whole lists of hubs with every path, so it is given fewer and its time is scaled.
+PATHS, FEW, WAVE = 200_000, 2_000, 200_000
 RUNS = {
-    "words": (("broadcast", 500_000), ("split_hub", 20_000), ("placed_reject", 20_000), ("placed_scan", 20_000)),
-    "supply": (("broadcast", 500_000), ("block", 20_000), ("split_hub", 20_000)),
-    "user_type": (("broadcast", 500_000), ("split_hub", 20_000), ("placed_reject", 20_000)),
-    "copurchase": (("broadcast", 500_000), ("split_hub", 20_000), ("placed_reject", 20_000)),
+    "words": ("broadcast", "split_hub", "placed_reject", "placed_scan"),
+    "supply": ("broadcast", "block", "split_hub", "placed_reject"),
+    "user_type": ("broadcast", "split_hub", "placed_reject", "placed_scan"),
+    "copurchase": ("broadcast", "split_hub", "placed_reject"),
 }
 
 
@@ -42,14 +43,16 @@ def main() -> None:
         started = time.perf_counter()
         g = graphs.load(spark, SF_DIR, name)
         held = {}
-        for engine, _ in runs:
+        for engine in runs:
             kind = "split_hub" if engine in ("broadcast", "block", "split_hub") else "placed"
             if kind not in held:
                 held[kind] = sampler.build("split_hub" if kind == "split_hub" else "placed_reject", g.edges, g.n, 64, 16, m=g.m)
         seconds[f"build_{name}"] = round(time.perf_counter() - started, 2)
-        for engine, samples in runs:
+        for engine in runs:
             graph = held["split_hub" if engine in ("broadcast", "block", "split_hub") else "placed"]
-            run = metrics.timed(engine, name, samples, lambda: sampler.sample(graph, KAPPA, samples, engine=engine, policy=Policy(), wave=1 << 30))
+            samples = FEW if engine == "placed_scan" else PATHS
+            metrics.timed(engine, name, 100, lambda: sampler.sample(graph, 3, 100, engine=engine))  # warms up
+            run = metrics.timed(engine, name, samples, lambda: sampler.sample(graph, KAPPA, samples, engine=engine, policy=Policy(), wave=WAVE))
             key = f"{engine}_{name}"
             seconds[key], rates[key] = round(run.seconds, 2), round(run.rate)
     total = sum(v for k, v in seconds.items() if not k.startswith("build_"))

@@ -30,16 +30,19 @@ def with_zeros(visits: DataFrame, n: int) -> DataFrame:
 def kpath(graph: SplitGraph, kappa: int | None = None, samples: int | None = None, alpha: float = 0.2, scale: str = "probability", count_source: bool = True, length_unit: str = "vertices", edge_count: str = "undirected", **more) -> DataFrame:
     """(v, visits, estimate) of every vertex; kappa and samples follow from the graph and alpha unless given.
 
-    length_unit 'edges': lengths count edges, so paths have one vertex more. count_source
+    length_unit 'edges': lengths count edges, 1..kappa of them, so paths have one vertex more.
+    engine 'auto': the one that the planner picks for the graph's size and largest degree. count_source
     False: a path doesn't count for the vertex that it starts from.
     """
+    if more.get("engine") == "auto":
+        more["engine"] = chosen_engine(graph)
     if length_unit not in ("vertices", "edges"):
         raise ValueError("length_unit is 'vertices' or 'edges'")
     planner.checked_alpha(alpha)
     kappa = kappa or planner.kappa(graph.n, graph.m, edge_count)
     samples = planner.samples(graph.n, kappa, alpha) if samples is None else samples
     if length_unit == "edges" or not count_source:
-        paths = sample(graph, kappa + (length_unit == "edges"), samples, emit="paths", **more)
+        paths = sample(graph, kappa, samples, emit="paths", length="edges" if length_unit == "edges" else "uniform", **more)
         cells = F.col("path") if count_source else F.slice("path", F.lit(2), F.greatest(F.size("path") - 1, F.lit(0)))
         visits = paths.select(F.explode(cells).alias("v")).groupBy("v").agg(F.count("*").alias("visits"))
     else:
@@ -47,6 +50,12 @@ def kpath(graph: SplitGraph, kappa: int | None = None, samples: int | None = Non
     return scaled(with_zeros(visits, graph.n), graph.n, samples, kappa, scale)
 
 
+def chosen_engine(graph: SplitGraph) -> str:
+    """The planner's engine for a graph: by its bytes and its largest degree."""
+    largest = graph.degrees.agg(F.max("d")).first()[0] or 0
+    return planner.engine(graph.n, graph.m, largest)
+
+
 def kpath_edges(graph: SplitGraph, kappa: int, samples: int, **more) -> DataFrame:
     """(src, dst, visits): how often paths run along each edge."""
     paths = sample(graph, kappa, samples, emit="paths", **more)

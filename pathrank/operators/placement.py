@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.paths import locate
-from ..plans.staging import staged
+from ..plans.staging import bucketed, staged
 
 NEVER = 1 << 62
 RANGE = 65_536
@@ -68,12 +68,14 @@ def indexed(both: DataFrame, *more: str) -> DataFrame:
     return ranged.withColumn("place", place).join(before, ["v", "part"]).select("v", "u", (F.col("before") + F.col("place")).alias("i"), *more)
 
 
-def split(edges: DataFrame, n: int, hub_degree: int = 64, shards: int | str = 16, offset: str = "rotating", cap: int = 65_536, kinds: DataFrame | None = None, weight: str | None = None, m: int | None = None, hub_lookup: str = "broadcast") -> SplitGraph:
+def split(edges: DataFrame, n: int, hub_degree: int = 64, shards: int | str = 16, offset: str = "rotating", cap: int = 65_536, kinds: DataFrame | None = None, weight: str | None = None, m: int | None = None, hub_lookup: str = "broadcast", buckets: int | None = None) -> SplitGraph:
     """The split-hub graph of canonical edges on vertices 0..n-1.
 
     kinds (v, kind): kinds of the neighbours are kept beside each list. weight: a BIGINT
     column of `edges` that is kept likewise. hub_lookup 'inline' keeps the degree of each
     neighbour that is a hub (0 otherwise) beside the list, so steps need no join with the hubs.
+    Slots are stored once in `buckets` by vertex and shard (default: one per shuffle partition)
+    and stay there: steps send walks to them.
     """
     if hub_lookup not in ("broadcast", "inline"):
         raise ValueError("hub_lookup is 'broadcast' or 'inline'")
@@ -98,7 +100,8 @@ def split(edges: DataFrame, n: int, hub_degree: int = 64, shards: int | str = 16
     rows = place.select("v", shard.alias("shard"), entry.alias("e")).groupBy("v", "shard").agg(F.sort_array(F.collect_list("e")).alias("e"))
     columns = [F.col("e.u").alias("nb")] + ([F.col("e.kind").alias("kinds")] if kinds is not None else []) + ([F.col("e.w").alias("weights")] if weight else []) + ([F.col("e.h").alias("nb_hub")] if inline else [])
     slots = rows.join(counted, "v").select("v", "shard", "d", (F.col("d") >= hub_degree).alias("is_hub"), *columns)
-    return SplitGraph(staged(slots, "slots"), held, counted, n, edges.count() if m is None else m, hub_degree, shards, held.count(), {"inline": inline, "offset": offset, "cap": cap})
+    buckets = buckets or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return SplitGraph(bucketed(slots, "slots", ("v", "shard"), buckets), held, counted, n, edges.count() if m is None else m, hub_degree, shards, held.count(), {"inline": inline, "offset": offset, "cap": cap})
 
 
 def shard_sizes(graph: SplitGraph, partitions: int) -> DataFrame:

@@ -297,15 +297,59 @@ def test_sources(spark, tmp_path):
     spark.sql("drop table star_slots")
 
 
+def children(plan):
+    kids = plan.children()
+    return [kids.apply(i) for i in range(kids.size())]
+
+
 def test_frontier_alone_moves(spark):
-    """A superstep reads the stored slots with the columns it needs, and nothing falls into a single partition."""
+    """Between the stored slots and the join of a superstep lie neither an exchange nor a sort, and nothing falls into a single partition."""
     g = queries._graph(spark, SF, "supply")
     held = sampler.build("split_hub", g.edges, g.n, 32, 4)
     first = sampler.seeds(spark, g.n, 4, 0, 100, 7, "xxhash64")
-    steps = sampler._relational(held, first, Policy(), 7, "xxhash64", 0, None, False, False)
-    next(steps)
-    plan = next(steps)._jdf.queryExecution().toString()
-    assert "SinglePartition" not in plan
+    plans, kept = [], sampler._kept
+
+    def seen(frontier, paths):
+        plans.append(frontier._jdf.queryExecution().executedPlan())
+        return kept(frontier, paths)
+
+    sampler._kept = seen
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        for engine in ("split_hub", "edge_index"):
+            small = engine == "edge_index"
+            list(sampler._relational(held, first, sampler.policy_of(engine, Policy()), 7, "xxhash64", 0, None, False, small, []))
+    finally:
+        sampler._kept = kept
+        spark.conf.unset("spark.sql.adaptive.enabled")
+    found = 0
+    for plan in plans[1:]:
+        assert "SinglePartition" not in plan.toString()
+        todo = [plan]
+        while todo:
+            node = todo.pop()
+            todo += children(node)
+            if node.nodeName() == "ShuffledHashJoin":
+                below = [k.toString() for k in children(node) if "slots_" in k.toString()]
+                found += len(below)
+                assert all("Exchange" not in x and "Sort" not in x for x in below)
+    assert found >= 3
+
+
+def test_waves_add_up(spark):
+    """Many waves give the counts of one, from a plan of the same size, and leave no frontiers behind."""
+    import glob
+
+    g = queries._graph(spark, SF, "user_type")
+    for engine in ("split_hub", "block"):
+        held = sampler.build("split_hub", g.edges, g.n, 32, 4)
+        one = sampler.sample(held, 3, 500, engine=engine)
+        before = set(glob.glob("/tmp/checkpoints/**/frontier-*", recursive=True))
+        many = sampler.sample(held, 3, 500, engine=engine, wave=50)
+        assert set(glob.glob("/tmp/checkpoints/**/frontier-*", recursive=True)) <= before
+        assert sorted(one.collect()) == sorted(many.collect())
+        size = lambda df: len(df._jdf.queryExecution().optimizedPlan().toString().split("\n"))
+        assert size(one) == size(many)
 
 
 def test_stream_refresh(spark):
