@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.draws import draw
 from ..plans.staging import staged
 from .placement import symmetrised
 
@@ -40,18 +41,18 @@ def kpath(edges: DataFrame, kappa: int, count_source: bool = True, length_unit:
     return total.union(every).groupBy("v").agg(F.sum("c").alias("centrality"))
 
 
-def betweenness(edges: DataFrame, sources: int | None = None, normalized: bool = False) -> DataFrame:
+def betweenness(edges: DataFrame, sources: int | None = None, normalized: bool = False, seed: int = 7) -> DataFrame:
     """(v, betweenness): each pair of other vertices counts the share of its shortest paths through v, once per pair.
 
     All sources at once: paths are counted level by level, then dependencies go back.
-    sources: only that many, those of the smallest ids; values are scaled up to all.
+    sources: only that many, drawn at random by `seed`; values are scaled up to all. No edges give no rows.
     """
     both = staged(symmetrised(edges), "both")
     every = both.select("v").distinct()
     n = every.count()
     first = every.select(F.col("v").alias("s"), "v", F.lit(1.0).alias("paths"), F.lit(0).alias("level"))
     if sources is not None:
-        first = first.orderBy("s").limit(sources)
+        first = first.orderBy(draw("md5", seed, F.col("s"), F.lit("B"), 0), "s").limit(sources)
     levels = [staged(first, "level")]
     seen = levels[0].select("s", "v")
     while True:

@@ -7,6 +7,9 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+from ..functions.draws import draw
 
 
 @dataclass
@@ -52,8 +55,8 @@ def weak_efficiency(one: Run, many: Run, workers: int) -> float:
 def branches(trace: DataFrame) -> DataFrame:
     """(branch, steps, share) of the steps that were tried."""
     tried = trace.where("branch <> 'seed'")
-    counts = tried.groupBy("branch").agg(F.count("*").alias("steps"))
-    return counts.join(F.broadcast(tried.agg(F.count("*").alias("all"))), F.lit(True)).select("branch", "steps", (F.col("steps") / F.col("all")).alias("share"))
+    counts = tried.groupBy("branch").agg(F.count("*").alias("steps"))  # a row per branch
+    return counts.withColumn("share", F.col("steps") / F.sum("steps").over(Window.partitionBy()))
 
 
 def observed_draws(trace: DataFrame) -> DataFrame:
@@ -78,10 +81,10 @@ def balance(counts: DataFrame, column: str, places: int) -> DataFrame:
     return row.withColumn("ratio", F.col("largest") / F.col("mean"))
 
 
-def arrivals(trace: DataFrame, places: int) -> DataFrame:
+def arrivals(trace: DataFrame, places: int, backend: str = "xxhash64") -> DataFrame:
     """(place, arrivals): steps worked on by the owner of each (vertex, shard), owners being hash places."""
     tried = trace.where("branch <> 'seed'")
-    return tried.groupBy(F.pmod(F.xxhash64("at", "shard"), F.lit(places)).alias("place")).agg(F.count("*").alias("arrivals"))
+    return tried.groupBy(F.pmod(draw(backend, 0, F.col("at"), F.lit("P") if backend == "md5" else F.lit(0), F.col("shard")), F.lit(places)).alias("place")).agg(F.count("*").alias("arrivals"))
 
 
 def walked_draws(walks: DataFrame, lists: DataFrame) -> DataFrame:

@@ -63,9 +63,9 @@ def draw(seed: int, walk: str, tag: str, attempt: str) -> str:
     return f"CAST('0x' || substr(md5(concat_ws('|', '{seed}', {walk}, {tag}, {attempt})), 1, 8) AS BIGINT)"
 
 
-def seeds(kappa: int, samples: int, seed: int, source: int | None = None) -> str:
+def seeds(kappa: int, samples: int, seed: int, source: int | None = None, least: int = 1) -> str:
     first = f"{draw(seed, 'range', repr('S'), '0')} % (SELECT count(*) FROM ids)" if source is None else str(source)
-    return f"seeds AS (SELECT range AS walk, 1 + {draw(seed, 'range', repr('L'), '0')} % {kappa} AS len, {first} AS source FROM range({samples}))"
+    return f"seeds AS (SELECT range AS walk, {least} + {draw(seed, 'range', repr('L'), '0')} % {kappa} AS len, {first} AS source FROM range({samples}))"
 
 
 def walks(
@@ -82,13 +82,15 @@ def walks(
     pattern: list[str] | None = None,
     weights: str | None = None,
     source: int | None = None,
+    tight: bool = False,
+    least: int = 1,
 ) -> str:
     """WITH ... up to the expression `w` (walk, len, path, cur), one row per arrival, and `adj`, `ids`, `e`, `seeds`."""
     unseen = "NOT list_contains(path, x)" if simple else "true"
     by_draw = f"list_filter(list_transform(range({attempts}), lambda t: nb[1 + {draw(seed, 'walk', 'len(path)', 't')} % d]), lambda x: {unseen})[1]"
     size = "len(path)"
     compare = "<=" if inclusive else "<"
-    rejects = f"(d >= {hub_degree} AND d > {size} OR d > {size} AND d {compare} {max_draws} * (d - {size}))" if simple else "true"
+    rejects = f"(d >= {hub_degree} AND d > {size} OR d > {size} AND d {compare} {max_draws} * (d - {size}{' + 1' if tight else ''}))" if simple else "true"
     left = "list_filter(nb, lambda x: NOT list_contains(path, x))"
     more = ""
     if pattern is not None:
@@ -111,7 +113,7 @@ weighed AS (SELECT v, list(u ORDER BY u) AS nb, list(weight ORDER BY u) AS ws FR
         nxt = f"CASE WHEN {draw(seed, 'walk', repr('R'), size)} % 100 < {restart} THEN path[1] ELSE {nxt} END"
     lists = "typed" if pattern is not None else "weighed" if weights is not None else "adj"
     return f"""WITH RECURSIVE {graph(pairs)}{more},
-{seeds(kappa, samples, seed, source)},
+{seeds(kappa, samples, seed, source, least)},
 w(walk, len, path, cur) AS (
 SELECT walk, len, [source], source FROM seeds
 UNION ALL
@@ -132,20 +134,45 @@ def edge_visit_rows(*args, **more) -> str:
 SELECT least(path[len(path) - 1], cur) AS src, greatest(path[len(path) - 1], cur) AS dst, count(*) AS visits FROM w WHERE len(path) > 1 GROUP BY 1, 2"""
 
 
-def exact_ctes(pairs: str, kappa: int) -> str:
+def exact_ctes(pairs: str, kappa: int, edges: bool = False) -> str:
+    longest = kappa + edges
+    weight = f"least({kappa}, {longest} - len(path) + 1)"
     return f"""WITH RECURSIVE {graph(pairs)},
 pre(path, cur, p) AS (
 SELECT [v], v, CAST(1 AS DOUBLE) FROM ids
 UNION ALL
-SELECT list_append(path, u), u, p / len(open) FROM (SELECT path, p, open, unnest(open) AS u FROM (SELECT path, p, list_filter(nb, lambda x: NOT list_contains(path, x)) AS open FROM pre JOIN adj ON v = cur WHERE len(path) < {kappa}) AS o) AS moved),
-exact AS (SELECT cur AS v, sum(p * ({kappa} - len(path) + 1) / {kappa}) AS centrality FROM pre GROUP BY cur)"""
+SELECT list_append(path, u), u, p / len(open) FROM (SELECT path, p, open, unnest(open) AS u FROM (SELECT path, p, list_filter(nb, lambda x: NOT list_contains(path, x)) AS open FROM pre JOIN adj ON v = cur WHERE len(path) < {longest}) AS o) AS moved),
+exact AS (SELECT cur AS v, sum(p * {weight} / {kappa}) AS centrality FROM pre GROUP BY cur)"""
 
 
-def betweenness(pairs: str, limit: int) -> str:
+def betweenness(pairs: str, limit: int, sources: int | None = None, seed: int = 7) -> str:
+    some, scale = "", "2"
+    if sources is not None:  # the first ones in a drawn order
+        some = f" AND a.s IN (SELECT v FROM ids ORDER BY {draw(seed, 'v', repr('B'), '0')}, v LIMIT {sources})"
+        scale = f"2 * (SELECT count(*) FROM ids) / {sources}.0::DOUBLE"
     return f"""WITH RECURSIVE {graph(pairs)},
 reach(s, v, d) AS (SELECT v, v, 0 FROM ids UNION SELECT s, u, d + 1 FROM reach r JOIN both_ways b ON b.v = r.v WHERE d < {limit}),
 dist AS (SELECT s, v, min(d) AS d FROM reach GROUP BY s, v),
 trail(s, v, d) AS (SELECT v, v, 0 FROM ids UNION ALL SELECT t.s, b.u, t.d + 1 FROM trail t JOIN both_ways b ON b.v = t.v JOIN dist x ON x.s = t.s AND x.v = b.u AND x.d = t.d + 1),
 sigma AS (SELECT s, v, d, count(*) AS n FROM trail GROUP BY s, v, d),
-gain AS (SELECT a.v AS v, sum(CAST(a.n AS DOUBLE) * b.n / c.n) / 2 AS g FROM sigma a JOIN sigma b ON b.s = a.v JOIN sigma c ON c.s = a.s AND c.v = b.v AND c.d = a.d + b.d WHERE a.d > 0 AND b.d > 0 GROUP BY a.v)
+gain AS (SELECT a.v AS v, sum(CAST(a.n AS DOUBLE) * b.n / c.n) / {scale} AS g FROM sigma a JOIN sigma b ON b.s = a.v JOIN sigma c ON c.s = a.s AND c.v = b.v AND c.d = a.d + b.d WHERE a.d > 0 AND b.d > 0{some} GROUP BY a.v)
 SELECT ids.v AS v, round(coalesce(g, 0), 6) AS betweenness FROM ids LEFT JOIN gain ON gain.v = ids.v"""
+
+
+def tried(pairs: str, kappa: int, samples: int, seed: int, hub_degree: int, shards: int = 4, batch: int = 3, max_draws: float = 2.0) -> str:
+    """WITH ... up to `tried` (walk, size, cur, branch, shard, draws): one row per superstep that a walk is worked on, its retries included."""
+    size = "len(path)"
+    at = f"{draw(seed, 'walk', size, 't')} % d"
+    fresh = f"list_filter(range(64), lambda t: nb[1 + {at}] = later)[1]"
+    accepted = f"CASE WHEN later IS NULL THEN 1 ELSE 1 + {fresh} END"
+    kind = f"CASE WHEN d >= {hub_degree} THEN 'hub' WHEN d > {size} AND d < {max_draws} * (d - {size}) THEN 'reject' WHEN later IS NULL THEN 'dead_end' ELSE 'scan' END"
+    return walks(pairs, kappa, samples, seed, max_draws, hub_degree) + f""",
+met AS (SELECT w.*, d, nb, {kind} AS branch FROM (SELECT *, lead(cur) OVER (PARTITION BY walk ORDER BY len(path)) AS later FROM w) AS w JOIN adj ON v = cur WHERE len(path) < w.len),
+used AS (SELECT *, CASE WHEN branch IN ('hub', 'reject') THEN {accepted} ELSE 1 END AS draws FROM met),
+tried AS (SELECT walk, {size} AS size, cur, branch, CASE WHEN branch = 'hub' THEN ({at} + cur % {shards}) % {shards} ELSE 0 END AS shard, CASE WHEN branch = 'reject' THEN least({batch}, draws - t) ELSE 1 END AS draws
+FROM (SELECT *, unnest(CASE branch WHEN 'hub' THEN range(draws) WHEN 'reject' THEN range(0, draws, {batch}) ELSE [0] END) AS t FROM used) AS each_try)"""
+
+
+def whole(sql: str) -> str:
+    """A query with common table expressions as a table of its own."""
+    return f"SELECT * FROM ({sql}) AS part"

@@ -174,8 +174,10 @@ for _name in ("user_type", "geo", "host_page", "trade"):
         _add(f"visits_{_engine}_{_name}", _sample(_name, _engine), O.visit_rows(O.PAIRS[_name], KAPPA, SAMPLES, SEED, **_ORACLE[_engine]))
 _add("visits_split_hub_words", _sample("words", "split_hub", hub_degree=256, place={"shards": 16}), O.visit_rows(O.PAIRS["words"], KAPPA, SAMPLES, SEED, hub_degree=256))
 _add("visits_broadcast_words", _sample("words", "broadcast", hub_degree=256, place={"shards": 16}), O.visit_rows(O.PAIRS["words"], KAPPA, SAMPLES, SEED, hub_degree=256))
-for _key, _policy, _more in (("visits_threshold_1", Policy(max_draws=1.0), {"max_draws": 1.0}), ("visits_threshold_inclusive", Policy(inclusive=True), {"inclusive": True}), ("visits_threshold_4", Policy(max_draws=4.0), {"max_draws": 4.0})):
-    _add(_key, _sample("trade", policy=_policy, samples=1000), O.visit_rows(O.PAIRS["trade"], KAPPA, 1000, SEED, hub_degree=HUBS, **_more))
+_add("visits_threshold_1", _sample("trade", policy=Policy(max_draws=1.0), samples=1000), O.visit_rows(O.PAIRS["trade"], KAPPA, 1000, SEED, hub_degree=HUBS, max_draws=1.0))
+# words has vertices of twice as many neighbours as a path has vertices, where these rules part
+for _key, _policy, _more in (("strict", Policy(), {}), ("inclusive", Policy(inclusive=True), {"inclusive": True}), ("4", Policy(max_draws=4.0), {"max_draws": 4.0}), ("tight", Policy(tight=True), {"tight": True})):
+    _add(f"walks_threshold_{_key}", _shown(_sample("words", "split_hub", "paths", policy=_policy, hub_degree=256, place={"shards": 16})), O.walk_rows(O.PAIRS["words"], KAPPA, SAMPLES, SEED, hub_degree=256, **_more))
 _add("visits_hubs_inline", _sample("user_type", place={"hub_lookup": "inline"}), SQL["visits_split_hub_user_type"])
 _add("visits_fixed_length", lambda spark, sf_dir: estimate.from_paths(sampler.sample(_placed(spark, sf_dir, "trade"), KAPPA, 1000, SEED, "broadcast", backend="md5", emit="paths", length="fixed")), O.visit_rows(O.PAIRS["trade"], KAPPA, 1000, SEED, hub_degree=HUBS).replace(f"1 + {O.draw(SEED, 'range', repr('L'), '0')} % {KAPPA} AS len", f"{KAPPA} AS len"))
 _add("visits_counted_at_the_end", lambda spark, sf_dir: estimate.from_paths(_sample("supply", "split_hub", "paths")(spark, sf_dir)), SQL["visits_split_hub"])
@@ -229,6 +231,27 @@ for _name in ("trade", "geo"):
 _add("top_planned_geo", lambda spark, sf_dir: estimate.top(_planned("geo")(spark, sf_dir), 10))
 
 
+def _estimated(**more) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = estimate.kpath(_placed(spark, sf_dir, "geo"), KAPPA, SAMPLES, seed=SEED, backend="md5", engine="broadcast", **more)
+        return rows.select("v", "visits", F.round("estimate", 9).alias("estimate"))
+
+    return run
+
+
+def _estimate_sql(factor: str, where: str = "", **more) -> str:
+    found = O.walks(O.PAIRS["geo"], KAPPA, SAMPLES, SEED, hub_degree=HUBS, **more) + f", c AS (SELECT cur, count(*) AS k FROM w{where} GROUP BY cur)"
+    return found + f" SELECT v, coalesce(k, 0) AS visits, round(coalesce(k, 0) * ({factor}), 9) AS estimate FROM ids LEFT JOIN c ON cur = v"
+
+
+_SHARE = f"(SELECT count(*) FROM ids) / {SAMPLES}.0::DOUBLE"
+_add("kpath_scale_count", _estimated(scale="count"), _estimate_sql("1.0::DOUBLE"))
+_add("kpath_scale_length_sum", _estimated(scale="length_sum"), _estimate_sql(f"{KAPPA} * {_SHARE}"))
+_add("kpath_source_not_counted", _estimated(count_source=False), _estimate_sql(_SHARE, " WHERE len(path) > 1"))
+_add("kpath_lengths_in_edges", _estimated(length_unit="edges"), _estimate_sql(_SHARE, least=2))
+_add("kpath_engine_chosen", lambda spark, sf_dir: estimate.kpath(_placed(spark, sf_dir, "geo"), KAPPA, SAMPLES, seed=SEED, backend="md5", engine="auto").select("v", "visits", F.round("estimate", 9).alias("estimate")), _estimate_sql(_SHARE))
+
+
 def _top(spark: SparkSession, sf_dir: str) -> DataFrame:
     return estimate.top(_sample("geo", "split_hub")(spark, sf_dir), 10, "visits")
 
@@ -246,6 +269,8 @@ _add("top_visited_by_kind", _top_by_kind, O.walks(_SUPPLY, KAPPA, SAMPLES, SEED,
 
 for _key, _name, _k in (("exact_kpath_geo_small", "geo_small", 4), ("exact_kpath_host_page", "host_page", 4), ("exact_kpath_user_type_k3", "user_type", 3)):
     _add(_key, lambda spark, sf_dir, g=_name, k=_k: exact.kpath(_graph(spark, sf_dir, g).edges, k).select("v", F.round("centrality", 9).alias("centrality")), O.exact_ctes(O.PAIRS[_name], _k) + " SELECT v, round(centrality, 9) AS centrality FROM exact")
+_add("exact_kpath_edges_geo_small", lambda spark, sf_dir: exact.kpath(_graph(spark, sf_dir, "geo_small").edges, 3, length_unit="edges").select("v", F.round("centrality", 9).alias("centrality")), O.exact_ctes(O.PAIRS["geo_small"], 3, edges=True) + " SELECT v, round(centrality, 9) AS centrality FROM exact")
+_add("betweenness_sampled_user_type", lambda spark, sf_dir: exact.betweenness(_graph(spark, sf_dir, "user_type").edges, sources=20, seed=SEED).select("v", F.round("betweenness", 6).alias("betweenness")), O.betweenness(O.PAIRS["user_type"], 4, sources=20, seed=SEED))
 for _name, _levels in (("user_type", 4), ("geo_small", 4), ("trade", 4)):
     _add(f"betweenness_{_name}", lambda spark, sf_dir, g=_name: exact.betweenness(_graph(spark, sf_dir, g).edges).select("v", F.round("betweenness", 6).alias("betweenness")), O.betweenness(O.PAIRS[_name], _levels))
 
@@ -264,6 +289,31 @@ _add("accuracy_geo_small", _accuracy, _ERRORS + " SELECT round(CAST(max(off) AS
 _add("within_bound_geo_small", lambda spark, sf_dir: _accuracy(spark, sf_dir).select("within"), _ERRORS + " SELECT round(avg(CASE WHEN off <= bound THEN 1.0 ELSE 0.0 END), 6) AS within FROM off")
 
 
+ALPHAS = (0.1, 0.2, 0.3, 0.4)
+
+
+def _alphas(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Errors against the exact values with as many paths as each alpha asks for."""
+    g, held = _graph(spark, sf_dir, "geo_small"), _placed(spark, sf_dir, "geo_small")
+    truth, rows = exact.kpath(g.edges, 4), None
+    for alpha in ALPHAS:
+        found = estimate.kpath(held, 4, alpha=alpha, seed=SEED, backend="md5", engine="broadcast")
+        row = accuracy.errors(found, truth, g.n, alpha).select(F.lit(alpha).alias("alpha"), F.lit(planner.samples(g.n, 4, alpha)).cast("bigint").alias("samples"), *[F.round(c, 6).alias(c) for c in ("max_error", "mean_error", "bound", "within")])
+        rows = row if rows is None else rows.union(row)
+    return rows
+
+
+# geo_small has 130 vertices from sf0.01 on; its path numbers are written out, as range() takes no subquery
+_ALPHA_SQL = " UNION ALL ".join(
+    O.whole(
+        _ERRORS.replace(f"range({4000})", f"range({planner.samples(130, 4, x)})").replace("/ 4000.0", f"/ {planner.samples(130, 4, x)}.0").replace("0.7)", f"{0.5 + x})")
+        + f" SELECT {x}::DOUBLE AS alpha, CAST({planner.samples(130, 4, x)} AS BIGINT) AS samples, round(CAST(max(off) AS DOUBLE), 6) AS max_error, round(CAST(avg(off) AS DOUBLE), 6) AS mean_error, round(max(bound), 6) AS bound, round(avg(CASE WHEN off <= bound THEN 1.0 ELSE 0.0 END), 6) AS within FROM off"
+    )
+    for x in ALPHAS
+)
+_add("alpha_sweep_geo_small", _alphas, _ALPHA_SQL)
+
+
 def _ranked(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame]:
     """(estimate, betweenness) of a graph; SQL replays the few paths of geo_small, geo takes as many and as long ones as planned."""
     few = {"kappa": 4, "samples": 4000, "backend": "md5"} if name == "geo_small" else {}
@@ -337,17 +387,51 @@ def _volume(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("message_volume", _volume, O.walks(O.PAIRS["user_type"], KAPPA, SAMPLES, SEED, max_draws=1.0) + " SELECT len(path) AS size, count(*) AS messages, CAST(sum(8 * len(path)) AS BIGINT) AS bytes FROM w WHERE len(path) < w.len GROUP BY 1")
 
 
-def _arrivals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Largest over mean arrivals at 16 owners: hubs split, and whole lists."""
-    rows = None
-    for engine in ("split_hub", "placed_reject"):
-        trace = _trace(spark, sf_dir, "user_type", engine, hub_degree=16)
-        row = metrics.balance(metrics.arrivals(trace, 16), "arrivals", 16).select(F.lit(engine).alias("engine"), "largest", "mean", "ratio")
-        rows = row if rows is None else rows.union(row)
-    return rows
+def _per_engine(rows: Callable[[DataFrame], DataFrame], runs: dict[str, dict], name: str = "user_type") -> Query:
+    """What `rows` makes of the trace of each run, run by run."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        out = None
+        for setting, more in runs.items():
+            more = dict(more)
+            part = rows(_trace(spark, sf_dir, name, more.pop("engine", "split_hub"), **more)).withColumn("setting", F.lit(setting))
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    return run
+
+
+def _engines_sql(select: str, runs: dict[str, dict], name: str = "user_type") -> str:
+    """The same select over `tried` of each run."""
+    defaults = {"kappa": KAPPA, "hub_degree": HUBS}
+    return " UNION ALL ".join(O.whole(O.tried(O.PAIRS[name], **{**defaults, **more}, samples=SAMPLES, seed=SEED) + f" SELECT '{setting}' AS setting, {select}") for setting, more in runs.items())
+
 
+_SPLIT = {"split_hub": {"hub_degree": 16}, "placed_reject": {"engine": "placed_reject"}, "placed_scan": {"engine": "placed_scan"}}
+_SPLIT_SQL = {"split_hub": {"hub_degree": 16}, "placed_reject": {"hub_degree": 1 << 62}, "placed_scan": {"hub_degree": 1 << 62, "max_draws": 1.0}}
+_OWNER = f"{O.draw(0, 'cur', repr('P'), 'shard')} % 16"
+_add("arrival_balance", _per_engine(lambda t: metrics.balance(metrics.arrivals(t, 16, "md5"), "arrivals", 16), _SPLIT), _engines_sql(f"max(k) AS largest, sum(k) / 16.0::DOUBLE AS mean, max(k) / (sum(k) / 16.0::DOUBLE) AS ratio FROM (SELECT {_OWNER} AS place, count(*) AS k FROM tried GROUP BY 1) AS places", _SPLIT_SQL))
 
-_add("arrival_balance", _arrivals)
+
+def _costs(trace: DataFrame) -> DataFrame:
+    """Steps worked on, draws, retries and bytes of paths that travelled: what a run costs, whatever the machine."""
+    row = trace.where("branch <> 'seed'")
+    return row.agg(F.count("*").alias("steps"), F.sum("used").cast("bigint").alias("draws"), F.sum((~F.col("accepted") & ~F.col("done")).cast("bigint")).alias("retries"), F.sum(F.when(F.col("accepted") & ~F.col("done"), 8 * F.col("size"))).cast("bigint").alias("bytes"))
+
+
+_COSTS = "count(*) AS steps, CAST(sum(draws) AS BIGINT) AS draws, CAST(count(*) - count(DISTINCT (walk, size)) AS BIGINT) AS retries, (SELECT CAST(sum(8 * len(path)) AS BIGINT) FROM w WHERE len(path) > 1 AND len(path) < w.len) AS bytes FROM tried"
+_BY_KAPPA = {f"kappa {k}": {"kappa": k} for k in (2, 4, 6)}
+_add("kappa_sweep_costs", _per_engine(_costs, _BY_KAPPA), _engines_sql(_COSTS, _BY_KAPPA))
+_BY_HUBS = {f"hub_degree {d}": {"hub_degree": d} for d in (8, 16, 64)}
+_add("hub_sweep_costs", _per_engine(_costs, _BY_HUBS), _engines_sql(_COSTS, _BY_HUBS))
+_BY_DRAWS = {f"max_draws {x}": x for x in (1.0, 1.5, 2.0, 4.0)}
+_add("draws_sweep_costs", _per_engine(_costs, {k: {"policy": Policy(max_draws=x)} for k, x in _BY_DRAWS.items()}), _engines_sql(_COSTS, {k: {"max_draws": x} for k, x in _BY_DRAWS.items()}))
+
+_STEPS_OF = _per_engine(lambda t: t.where("branch <> 'seed'").select("branch", F.col("used").cast("bigint").alias("draws")), _SPLIT)
+_STEPS_SQL = _engines_sql("branch, CAST(draws AS BIGINT) AS draws FROM tried", _SPLIT_SQL)
+_add("steps_rollup", lambda spark, sf_dir: _STEPS_OF(spark, sf_dir).rollup("setting", "branch").agg(F.count("*").alias("steps"), F.sum("draws").alias("draws"), F.grouping_id().cast("bigint").alias("level")), f"SELECT setting, branch, count(*) AS steps, CAST(sum(draws) AS BIGINT) AS draws, CAST(grouping_id(setting, branch) AS BIGINT) AS level FROM ({_STEPS_SQL}) AS t GROUP BY ROLLUP (setting, branch)")
+_add("steps_cube", lambda spark, sf_dir: _STEPS_OF(spark, sf_dir).cube("setting", "branch").agg(F.count("*").alias("steps"), F.max("draws").alias("most")), f"SELECT setting, branch, count(*) AS steps, max(draws) AS most FROM ({_STEPS_SQL}) AS t GROUP BY CUBE (setting, branch)")
+_add("steps_pivot", lambda spark, sf_dir: _STEPS_OF(spark, sf_dir).groupBy("branch").pivot("setting", list(_SPLIT)).agg(F.count(F.lit(1))), f"SELECT branch, {', '.join(f'nullif(count(*) FILTER (setting = {chr(39)}{e}{chr(39)}), 0) AS {e}' for e in _SPLIT)} FROM ({_STEPS_SQL}) AS t GROUP BY branch")
 
 # --- generator, reports, streams ------------------------------------------------------------
 
@@ -362,19 +446,6 @@ _RMAT = f"SELECT DISTINCT CAST(least(x, y) AS BIGINT) AS src, CAST(greatest(x, y
 _add("rmat_edges_s8", lambda spark, sf_dir: rmat.edges(spark, 8, 4, backend="md5"), _RMAT)
 _add("rmat_profile", lambda spark, sf_dir: graphs.profile(rmat.edges(spark, 8, 4, backend="md5").select(F.col("src").cast("string").alias("a"), F.col("dst").cast("string").alias("b"))).select("n", "m", "d_max"), f"WITH r AS ({_RMAT}), d AS (SELECT v, count(*) AS d FROM (SELECT src AS v FROM r UNION ALL SELECT dst FROM r) AS b GROUP BY v) SELECT count(*) AS n, CAST(sum(d) // 2 AS BIGINT) AS m, max(d) AS d_max FROM d")
 
-#: A small report to roll up (engine, graph, seconds).
-REPORT = (("split_hub", "words", 2.0), ("split_hub", "supply", 1.0), ("placed_reject", "words", 8.0), ("placed_reject", "supply", 1.5), ("placed_scan", "words", 20.0))
-_VALUES = "(VALUES " + ", ".join(f"('{e}', '{g}', {s}::DOUBLE)" for e, g, s in REPORT) + ") AS r(engine, graph, seconds)"
-
-
-def _report(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame(list(REPORT), "engine string, graph string, seconds double")
-
-
-_add("bench_rollup", lambda spark, sf_dir: _report(spark).rollup("engine", "graph").agg(F.sum("seconds").alias("seconds"), F.grouping_id().cast("bigint").alias("level")), f"SELECT engine, graph, sum(seconds) AS seconds, CAST(grouping_id(engine, graph) AS BIGINT) AS level FROM {_VALUES} GROUP BY ROLLUP (engine, graph)")
-_add("bench_cube", lambda spark, sf_dir: _report(spark).cube("engine", "graph").agg(F.max("seconds").alias("slowest"), F.count("*").alias("runs")), f"SELECT engine, graph, max(seconds) AS slowest, count(*) AS runs FROM {_VALUES} GROUP BY CUBE (engine, graph)")
-_add("bench_pivot", lambda spark, sf_dir: _report(spark).groupBy("graph").pivot("engine", ["split_hub", "placed_reject", "placed_scan"]).agg(F.first("seconds")), f"SELECT graph, max(seconds) FILTER (engine = 'split_hub') AS split_hub, max(seconds) FILTER (engine = 'placed_reject') AS placed_reject, max(seconds) FILTER (engine = 'placed_scan') AS placed_scan FROM {_VALUES} GROUP BY graph")
-
 _add("stream_edges_once", lambda spark, sf_dir: edge_stream.drained(edge_stream.edges(edge_stream.events(spark, sf_dir), "3650 days"), "append").select("user_id", "event_type"), "SELECT DISTINCT user_id, event_type FROM events")
 _add("stream_edges_tumbling", lambda spark, sf_dir: edge_stream.drained(edge_stream.tumbling(edge_stream.events(spark, sf_dir), late="3650 days"), "complete"), "SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS events FROM events GROUP BY 1, 2")
 _add(

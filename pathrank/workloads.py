@@ -7,6 +7,8 @@ Building a graph is left out of every time. Run one with
 from __future__ import annotations
 
 import json
+import os
+import subprocess
 import sys
 from collections.abc import Callable
 
@@ -39,11 +41,17 @@ def _run(name: str, held: placement.SplitGraph, graph: str, engine: str, kappa:
     return {"workload": name, "graph": graph, "engine": engine, "setting": setting, "samples": samples, "seconds": run.seconds, "rate": run.rate, "estimated": False}
 
 
-def draws_sweep(spark: SparkSession, sf_dir: str, samples: int = 20_000, engine: str = "broadcast") -> list[dict]:
-    """Rate against max_draws for several kappa."""
+def _warm(held: placement.SplitGraph, engine: str) -> None:
+    """Compiles the steps before a time starts."""
+    metrics.timed(engine, "", 100, lambda: sampler.sample(held, 3, 100, engine=engine))
+
+
+def draws_sweep(spark: SparkSession, sf_dir: str, samples: int = 20_000, engine: str = "split_hub") -> list[dict]:
+    """Rate against max_draws for several kappa, up to the 20 of the published runs, on the split structure."""
     out = []
     for graph in ("rmat_12", "words"):
         held = _build(_graph(spark, sf_dir, graph), engine)
+        _warm(held, engine)
         out += [_run("draws", held, graph, engine, k, samples, f"kappa={k} max_draws={r}", Policy(max_draws=r)) for k in (5, 10, 20) for r in (1.0, 1.5, 2.0, 4.0, 8.0)]
     return out
 
@@ -54,18 +62,21 @@ def hub_sweep(spark: SparkSession, sf_dir: str, samples: int = 10_000, kappa: in
     for graph in ("words", "supply"):
         g = _graph(spark, sf_dir, graph)
         for least in (8, 16, 32, 64, 256, placement.NEVER):
-            held = _build(g, "split_hub", max(least, kappa - 1))
+            least = max(least, kappa - 1)
+            held = _build(g, "split_hub", least)
+            _warm(held, "split_hub")
             row = _run("hubs", held, graph, "split_hub", kappa, samples, f"hub_degree={least if least < placement.NEVER else 'never'}")
             trace = sampler.sample(held, kappa, samples, emit="trace")
             out.append(row | {"arrival_ratio": metrics.balance(metrics.arrivals(trace, 16), "arrivals", 16).first()["ratio"]})
     return out
 
 
-def kappa_sweep(spark: SparkSession, sf_dir: str, samples: int = 50_000, engine: str = "broadcast") -> list[dict]:
+def kappa_sweep(spark: SparkSession, sf_dir: str, samples: int = 50_000, engine: str = "split_hub") -> list[dict]:
     """Rate and path bytes against kappa."""
     out = []
     for graph in ("words", "user_type"):
         held = _build(_graph(spark, sf_dir, graph), engine)
+        _warm(held, engine)
         for k in (2, 5, 10, 15, 20):
             row = _run("kappa", held, graph, engine, k, samples, f"kappa={k}")
             sizes = sampler.sample(held, k, samples, engine=engine, emit="paths").select(F.size("path").alias("n"))
@@ -73,29 +84,52 @@ def kappa_sweep(spark: SparkSession, sf_dir: str, samples: int = 50_000, engine:
     return out
 
 
-def weak_scaling(spark: SparkSession, sf_dir: str, per_worker: int = 10_000, fewer: int = 500) -> list[dict]:
-    """R-MAT graphs that double with the partitions; as many paths per partition, and a fairer smaller number."""
-    out = []
-    for workers, scale in ((1, 10), (2, 11), (4, 12), (8, 13)):
-        g = _rmat(spark, scale)
-        for engine, each in (("split_hub", per_worker), ("split_hub", fewer), *((b, fewer) for b in BASELINES)):
-            out.append(_run("weak", _build(g, engine), f"rmat_{scale}", engine, 10, each * workers, f"workers={workers} per_worker={each}"))
+def _worker_rows(spark: SparkSession, sf_dir: str, workers: int, kind: str, graph: str, runs: list[tuple[str, int, int]]) -> list[dict]:
+    """Timed runs (engine, paths, planned paths) at the session's number of workers."""
+    g, out = _graph(spark, sf_dir, graph), []
+    for engine, few, planned in runs:
+        held = _build(g, engine)
+        _warm(held, engine)
+        k = 10 if kind == "weak" else planner.kappa(g.n, g.m)
+        planned = planned or planner.samples(g.n, k, 0.2)
+        few = min(few, planned)
+        row = _run(kind, held, graph, engine, k, few, f"workers={workers}")
+        run = metrics.Run(engine, graph, few, row["seconds"])
+        whole = run if few == planned else metrics.extrapolated(run, planned)
+        out.append(row | {"workers": workers, "timed": few, "samples": planned, "seconds": whole.seconds, "estimated": whole.estimated})
     return out
 
 
-def strong_scaling(spark: SparkSession, sf_dir: str, share: float = 0.01) -> list[dict]:
-    """Planned path numbers (alpha 0.2) on six graphs; a share is timed and the time for all of them scaled up."""
+def _elsewhere(sf_dir: str, workers: int, kind: str, graph: str, runs: list[tuple[str, int, int]]) -> list[dict]:
+    """The same in a process of its own with `workers` cores, so that nothing but their number differs."""
+    told = json.dumps([sf_dir, workers, kind, graph, runs])
+    done = subprocess.run([sys.executable, "-m", "pathrank.workloads", "--worker", told], capture_output=True, text=True, check=True, cwd=os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    return [json.loads(x) for x in done.stdout.splitlines() if x.startswith("{")]
+
+
+def weak_scaling(spark: SparkSession | None, sf_dir: str, workers: tuple[int, ...] = (1, 2, 4), scale: int = 12, per_worker: int = 10_000, fewer: int = 500) -> list[dict]:
+    """R-MAT graphs that double with the workers, as many paths for each of them, and a smaller number for the baselines; efficiency against one worker."""
     out = []
-    for graph in ("supply", "cust_supp", "copurchase", "words", "host_href", "page_href"):
-        g = _graph(spark, sf_dir, graph)
-        k = planner.kappa(g.n, g.m)
-        planned = planner.samples(g.n, k, 0.2)
-        for engine in ("broadcast", "split_hub", *BASELINES):
-            few = planned if engine == "broadcast" else max(1000, int(planned * share))
-            row = _run("strong", _build(g, engine), graph, engine, k, few, f"kappa={k} planned={planned}")
-            whole = metrics.extrapolated(metrics.Run(engine, graph, few, row["seconds"]), planned)
-            out.append(row | {"seconds": whole.seconds, "samples": planned, "estimated": few < planned})
-    return out
+    for i, w in enumerate(workers):
+        runs = [(e, n * w, n * w) for e, n in (("split_hub", per_worker), ("split_hub", fewer), *((b, fewer) for b in BASELINES))]
+        out += _elsewhere(sf_dir, w, "weak", f"rmat_{scale + i}", runs)
+    return _efficient(out, lambda one, many, w: metrics.weak_efficiency(one, many, w), lambda r: (r["engine"], r["samples"] // r["workers"]))
+
+
+def strong_scaling(spark: SparkSession | None, sf_dir: str, workers: tuple[int, ...] = (1, 2, 4), graphs_: tuple[str, ...] = ("supply", "words"), few: int = 20_000, fewest: int = 500) -> list[dict]:
+    """The planned path number (alpha 0.2) of a graph over more and more workers; where fewer paths are timed the time is scaled up and marked."""
+    out = []
+    for graph in graphs_:
+        for w in workers:
+            out += _elsewhere(sf_dir, w, "strong", graph, [("split_hub", few, 0), ("placed_reject", few, 0), ("placed_scan", fewest, 0)])
+    return _efficient(out, lambda one, many, w: metrics.strong_efficiency(one, many, w), lambda r: (r["engine"], r["graph"]))
+
+
+def _efficient(rows: list[dict], measure: Callable[[metrics.Run, metrics.Run, int], float], group: Callable[[dict], tuple]) -> list[dict]:
+    runs = [metrics.Run(r["engine"], r["graph"], r["samples"], r["seconds"], r["estimated"]) for r in rows]
+    one = {group(r): x for r, x in zip(rows, runs, strict=True) if r["workers"] == 1}
+    ours = {(r["workers"], r["graph"], r["samples"]): x for r, x in zip(rows, runs, strict=True) if r["engine"] == "split_hub"}
+    return [r | {"efficiency": measure(one[group(r)], x, r["workers"]), "gain_of_split_hub": metrics.speedup(x, ours[r["workers"], r["graph"], r["samples"]])} for r, x in zip(rows, runs, strict=True)]
 
 
 def graph_table(spark: SparkSession, sf_dir: str) -> list[dict]:
@@ -127,7 +161,7 @@ def extrapolation(spark: SparkSession, sf_dir: str, samples: int = 200_000) -> l
 def betweenness_recovery(spark: SparkSession, sf_dir: str, samples: int = 50_000, k: int = 20) -> list[dict]:
     """Overlap and rank correlation with exact betweenness."""
     out = []
-    for graph in ("geo_small", "user_type", "host_href"):
+    for graph in ("geo_small", "user_type", "host_href", "supply"):
         g = _graph(spark, sf_dir, graph)
         found = estimate.kpath(_build(g, "broadcast"), None, samples, engine="broadcast")
         truth = exact.betweenness(g.edges)
@@ -193,11 +227,21 @@ def frame(spark: SparkSession, rows: list[dict]) -> DataFrame:
     return spark.createDataFrame(flat, "workload string, graph string, engine string, setting string, measures map<string,double>")
 
 
-def main() -> None:
-    name, sf_dir = sys.argv[1], (sys.argv[2] if len(sys.argv) > 2 else "/root/testdata/sf0.01")
-    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+def _session(workers: str) -> SparkSession:
+    n = str(os.cpu_count()) if workers == "*" else workers
+    spark = SparkSession.builder.master(f"local[{workers}]").config("spark.sql.shuffle.partitions", n).config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    for row in WORKLOADS[name](spark, sf_dir):
+    return spark
+
+
+def main() -> None:
+    if sys.argv[1] == "--worker":
+        sf_dir, workers, kind, graph, runs = json.loads(sys.argv[2])
+        rows = _worker_rows(_session(str(workers)), sf_dir, workers, kind, graph, runs)
+    else:
+        name, sf_dir = sys.argv[1], (sys.argv[2] if len(sys.argv) > 2 else "/root/testdata/sf0.01")
+        rows = WORKLOADS[name](None if name in ("weak", "strong") else _session("*"), sf_dir)
+    for row in rows:
         print(json.dumps(row, default=float))
 
 
