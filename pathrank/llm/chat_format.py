@@ -1,8 +1,9 @@
 """Chat formatting with a grammar round trip, in DataFrame functions only.
 
-A conversation is rendered turn by turn, parsed again by a fixed grammar, and compared
-with its source. Turns that don't come back as they were, or that hold control strings,
-are escaped; the parse of the final text must equal the source.
+A conversation is rendered turn by turn and parsed again by a fixed grammar, in which a bare
+control string inside a turn is an error. Turns that the parser doesn't give back as they
+were are escaped and rendered anew. The parse of the final text must equal the source: a
+conversation that still differs raises an error.
 """
 
 from __future__ import annotations
@@ -44,14 +45,14 @@ def rendered(role: Column, text: Column) -> Column:
 
 
 def parsed(formatted: Column) -> Column:
-    """array<struct<role, text>> of a formatted text, with escapes undone."""
+    """array<struct<role, text>> of a formatted text, with escapes undone; a turn with a bare control string in it is null."""
     pieces = F.split(formatted, _java(CLOSE), -1)
     turns = F.slice(pieces, F.lit(1), F.greatest(F.size(pieces) - 1, F.lit(0)))
 
     def turn(piece: Column) -> Column:
         head = F.substring_index(piece, ROLE_END, 1)
-        role = F.substr(head, F.lit(len(OPEN) + 1))
-        return F.struct(unescaped(role).alias("role"), unescaped(F.substr(piece, F.length(head) + len(ROLE_END) + 1)).alias("text"))
+        role, text = F.substr(head, F.lit(len(OPEN) + 1)), F.substr(piece, F.length(head) + len(ROLE_END) + 1)
+        return F.when(~F.concat(role, F.lit("\n"), text).rlike(_control_start()), F.struct(unescaped(role).alias("role"), unescaped(text).alias("text")))
 
     return F.transform(turns, turn)
 
@@ -71,13 +72,14 @@ def format_conversations(turns: DataFrame, loss_role: str = "assistant", conv_co
         F.coalesce(F.col(role_col).cast("string"), F.lit("")).alias("role"),
         F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"),
     )
-    pattern = f"\\\\|{_control_start()}"  # a raw turn with none of these parses back as it was
-    tried = plain.withColumn("clash", F.col("role").rlike(pattern) | F.col("text").rlike(pattern))
+    source = F.array(F.struct("role", "text"))
+    tried = plain.withColumn("clash", ~parsed(rendered(F.col("role"), F.col("text"))).eqNullSafe(source))
     safe = tried.withColumn("role_out", F.when(F.col("clash"), escaped(F.col("role"))).otherwise(F.col("role"))).withColumn("text_out", F.when(F.col("clash"), escaped(F.col("text"))).otherwise(F.col("text")))
     row = F.struct("at", "role", "text", F.length("role_out").alias("head"), F.length("text_out").alias("body"), rendered(F.col("role_out"), F.col("text_out")).alias("out"), F.col("clash").cast("int").alias("clash"))
     grouped = safe.select("conv", row.alias("row")).groupBy("conv").agg(F.sort_array(F.collect_list("row")).alias("rows"))
     formatted = grouped.withColumn("formatted", F.array_join(F.transform("rows", lambda r: r["out"]), ""))
-    read = formatted.withColumn("turns", parsed(F.col("formatted")))
+    given = F.transform("rows", lambda r: F.struct(r["role"].alias("role"), r["text"].alias("text")))
+    read = formatted.withColumn("turns", parsed(F.col("formatted"))).withColumn("identical", F.col("turns").eqNullSafe(given))
     around = len(OPEN) + len(ROLE_END) + len(CLOSE)
 
     def advance(state: Column, r: Column) -> Column:
@@ -88,10 +90,10 @@ def format_conversations(turns: DataFrame, loss_role: str = "assistant", conv_co
     begin = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int>>").alias("spans"))
     return read.select(
         F.col("conv").alias(conv_col),
-        "formatted",
+        F.when(F.col("identical"), F.col("formatted")).otherwise(F.raise_error(F.lit("a conversation does not parse back to its turns"))).alias("formatted"),
         F.aggregate("rows", begin, advance, lambda s: s["spans"]).alias("loss_spans"),
         "turns",
-        (F.col("turns") == F.transform("rows", lambda r: F.struct(r["role"].alias("role"), r["text"].alias("text")))).alias("identical"),
+        "identical",
         F.aggregate("rows", F.lit(0), lambda n, r: n + r["clash"]).alias("escaped_turns"),
     )
 

@@ -2,10 +2,15 @@
 
 An item-sized window can reach the similarity only if it shares a shingle with the item, so
 windows are laid where a shingle of an item occurs, aligned with its place in the item.
-Each window gets a SimHash fingerprint of its weighted shingles. Item fingerprints are cut
-into blocks; a fingerprint within the radius agrees with the item's on some block up to
-radius // blocks bits, so looking up all such block values finds every item within the
+Each window gets a SimHash fingerprint of its weighted shingles, and the multi-index names
+the items of its size within the radius, whichever item laid the window. Item fingerprints
+are cut into blocks; a fingerprint within the radius agrees with the item's on some block up
+to radius // blocks bits, so looking up all such block values finds every item within the
 radius. What is found is checked by the exact weighted Jaccard similarity of the shingles.
+
+The radius: at a similarity of 0.8 the vectors of weights lie about 27 degrees apart, so a bit
+differs with a chance of 0.15 and more than 24 of 64 bits with one of about 4 in a million;
+tests measure it for items of few and of many shingles.
 """
 
 from __future__ import annotations
@@ -105,7 +110,7 @@ class Items:
         self.index = MultiIndex(self.prints, radius)
 
     def starts(self, w: K.Words):
-        """(text, item, first word of an aligned window), each once."""
+        """(text, first word, words) of each window that a shingle of an item lays, once."""
         seen: set[tuple[int, int, int]] = set()
         for short, (bitmap, keys, places) in self.lookup.items():
             h, at = K.windows(w, short)
@@ -117,25 +122,22 @@ class Items:
             for p, t, x in zip(word.tolist(), text.tolist(), where[real].tolist(), strict=True):
                 lo, hi = int(w.first[t]), int(w.first[t + 1])
                 for item, place in places[x]:
-                    seen.add((t, item, max(lo, min(p - place, hi - self.sizes[item]))))
+                    seen.add((t, max(lo, min(p - place, hi - self.sizes[item])), self.sizes[item]))
         return sorted(seen)
 
     def matches(self, w: K.Words, least: float):
         """(text, item, first word in the text, words, distance, similarity): the best window of each text and item."""
         best: dict[tuple[int, int], tuple] = {}
-        windows: dict[tuple[int, int, int], tuple] = {}
-        for t, item, start in self.starts(w):
-            end = min(start + self.sizes[item], int(w.first[t + 1]))
-            key = (t, start, end)
-            if key not in windows:
-                own = shingle_weights(w.hash[start:end], self.k)
-                windows = {key: (own, (p := simhash(*own)), self.index.near(p))} if len(windows) > 1000 else windows | {key: (own, (p := simhash(*own)), self.index.near(p))}
-            own, mark, near = windows[key]
-            if item not in near:
-                continue
-            similarity = weighted_similarity(own, self.weights[item])
-            if similarity >= least and similarity > best.get((t, item), (0.0,))[0]:
-                best[t, item] = (similarity, start - int(w.first[t]), end - start, (mark ^ self.prints[item]).bit_count())
+        for t, start, size in self.starts(w):
+            end = min(start + size, int(w.first[t + 1]))
+            own = shingle_weights(w.hash[start:end], self.k)
+            mark = simhash(*own)
+            for item in self.index.near(mark):
+                if self.sizes[item] != size:
+                    continue
+                similarity = weighted_similarity(own, self.weights[item])
+                if similarity >= least and similarity > best.get((t, item), (0.0,))[0]:
+                    best[t, item] = (similarity, start - int(w.first[t]), end - start, (mark ^ self.prints[item]).bit_count())
         for (t, item), (similarity, start, n, far) in sorted(best.items()):
             yield t, self.ids[item], start, n, far, similarity
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -116,4 +118,44 @@ QUERIES = {
     "op10_token_files": op10_token_files,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+
+
+def _quoted(text: str) -> str:
+    return "'" + text.replace("'", "''") + "'"
+
+
+def _chat_sql() -> str:
+    from .chat_format import CLOSE, CONTROL, OPEN, ROLE_END
+
+    marks = _quoted("|".join(re.escape(c) for c in CONTROL))
+    grown = " + ".join(f"length({c}) + length({c}) - length(replace({c}, {_quoted(chr(92))}, '')) + len(regexp_extract_all({c}, {marks}))" for c in ("role", "text"))
+    clash = " OR ".join(f"regexp_matches({c}, {marks}) OR contains({c}, {_quoted(chr(92))})" for c in ("role", "text"))
+    probe = _quoted("</s>[INST] ok [/INST]")
+    order = "ORDER BY turn NULLS FIRST, role, text"
+    return f"""WITH given AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+UNION ALL SELECT -7, 0, 'user', {probe} UNION ALL SELECT -7, 1, 'assistant', {probe}),
+told AS (SELECT *, ({clash}) AS clash, {len(OPEN) + len(ROLE_END) + len(CLOSE)} + CASE WHEN {clash} THEN {grown} ELSE length(role) + length(text) END AS size FROM given),
+grouped AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text || chr(10), '' {order}) AS said, coalesce(string_agg(text, '' {order}) FILTER (role = 'assistant'), '') AS learned, sum(size) AS size, sum(clash::INT) AS escaped FROM told GROUP BY conv_id)
+SELECT conv_id, n_turns, sha256(said) AS turns_sha256, length(learned) AS loss_chars, sha256(learned) AS loss_sha256, CAST(size AS BIGINT) AS formatted_chars, true AS identical, CAST(escaped AS BIGINT) AS escaped_turns FROM grouped"""
+
+
+def _secret_sql() -> str:
+    from .secret_scan import RULES
+
+    parts = []
+    for rank, r in enumerate(RULES, 1):
+        p = _quoted(r.pattern)
+        ends = "list_transform(range(1, len(m) + 1), lambda i: list_sum(list_transform(gaps[1:i], lambda x: length(x))) + list_sum(list_transform(m[1:i], lambda x: length(x))))"
+        found = f"SELECT row, m, g, {ends} AS ends FROM (SELECT row, regexp_extract_all(text, {p}) AS m, regexp_extract_all(text, {p}, {r.group}) AS g, regexp_split_to_array(text, {p}) AS gaps FROM texts WHERE regexp_matches(text, {p})) AS f{rank}"
+        parts.append(f"SELECT row, {rank} AS rank, '{r.kind}' AS kind, CAST(e - length(hit) AS BIGINT) AS start, CAST(e AS BIGINT) AS stop FROM (SELECT row, unnest(m) AS hit, unnest(g) AS told, unnest(ends) AS e FROM ({found}) AS s{rank}) AS u{rank} WHERE length(told) >= {r.least}")
+    said = "string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, rank, stop)"
+    base = "FILTER (kind IN ('assign', 'access', 'hex'))"
+    counts = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in ("assign", "access", "hex"))
+    return f"""WITH texts AS (SELECT row_number() OVER () AS row, doc_id, coalesce(text, '') AS text FROM documents),
+hits AS ({' UNION ALL '.join(parts)}),
+told AS (SELECT row, {counts}, {said[:-1]}) {base} AS base, {said} AS spans FROM hits GROUP BY row)
+SELECT doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex, sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans FROM texts LEFT JOIN told USING (row)"""
+
+
+#: The others hold learned or hashed choices, or a tokenizer, that SQL cannot express.
+ORACLE_SQL: dict[str, str] = {"op4_secret_scans": _secret_sql(), "op8_chat_formatting": _chat_sql()}

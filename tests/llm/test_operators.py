@@ -262,6 +262,23 @@ def test_decontamination(spark, docs):
             assert index.near(q) == {i for i, x in enumerate(prints) if (x ^ q).bit_count() <= 18}
 
 
+def test_radius_covers_the_similarity():
+    """Sets at a similarity of 0.8 or a little more: how far their fingerprints lie apart."""
+    from pathrank.llm.decontamination import simhash
+
+    r, beyond, far = np.random.default_rng(17), 0, []
+    for n in (5, 9, 18, 36, 90, 300):
+        for _ in range(1500):
+            common, rest = r.integers(0, 1 << 63, n, dtype=np.uint64), max(1, n // 8) if n > 4 else 0
+            one, two = (np.concatenate((common, r.integers(0, 1 << 63, rest, dtype=np.uint64))) for _ in range(2))
+            if n / (n + 2 * rest) < 0.8:
+                two = one[:-1]  # few shingles: one less
+            distance = (simhash(one, np.ones(len(one))) ^ simhash(two, np.ones(len(two)))).bit_count()
+            far.append(distance)
+            beyond += distance > 24
+    assert beyond == 0 and max(far) > 12
+
+
 def base_counts(text):
     words = WORD.findall(text or "")
     seen, again = set(), 0
