@@ -10,8 +10,10 @@ determinised automata are; the states kept are bounded.
 
 A stream is cut into chunks of equal length. A pre-token start sets the state back, so a
 chunk's state map is constant from its first start on: all chunks run from there side by
-side. A prefix scan hands each chunk the exit state of the last one before it, and the
-bytes before its first start run from that.
+side. The map of a chunk without a start is worked out where it is needed: all such chunks
+run at once from a guessed state, and a scan hands each the exit state of the one before it
+until none differs from the state that its map was worked out for. Tokens are short, so a
+few turns are enough; the bytes before a chunk's first start run last, from its final entry.
 """
 
 from __future__ import annotations
@@ -22,6 +24,8 @@ from .pretokens import Splitter, symbols_of_bytes
 
 FREE = -1
 START = 0
+#: Turns of the scan in which all chunks run side by side.
+TURNS = 6
 
 
 class Transducer:
@@ -148,20 +152,36 @@ class Transducer:
             on = np.flatnonzero((state >= 0) & (left > t))
             if len(on):
                 state[on], emit[t, on] = self.step(state[on], byte[t, on])
-        ready = np.flatnonzero(known[:-1] & (lead[1:] > 0)) + 1
-        while len(ready):  # scan: a chunk takes the exit state of the one before
-            entry = state[ready - 1]
-            for t in range(int(lead[ready].max())):
-                on = np.flatnonzero((t < lead[ready]) & (left[ready] > t))
+
+        def lead_in(rows: np.ndarray, entry: np.ndarray) -> np.ndarray:
+            """Runs the bytes before the first start of each chunk from its entry state; the states reached."""
+            now = entry.copy()
+            for t in range(int(lead[rows].max())):
+                on = np.flatnonzero((t < lead[rows]) & (left[rows] > t))
                 if not len(on):
                     break
-                entry[on], emit[t, ready[on]] = self.step(entry[on], byte[t, ready[on]])
-            whole = ~known[ready]
-            state[ready[whole]] = entry[whole]
-            known[ready[whole]] = True
-            ready = ready[whole] + 1
-            ready = ready[ready < lanes]
-            ready = ready[lead[ready] > 0]
+                now[on], emit[t, rows[on]] = self.step(now[on], byte[t, rows[on]])
+            return now
+
+        whole = np.flatnonzero(~known)
+        used = np.full(lanes, FREE, dtype=np.int64)
+        for turn in range(TURNS):  # scan of the chunks without a start, all side by side: each takes what the one before it gives now
+            entry = state[whole - 1] if turn else np.full(len(whole), START)
+            todo = entry != used[whole]
+            if not todo.any():
+                break
+            used[whole[todo]] = entry[todo]
+            state[whole[todo]] = lead_in(whole[todo], entry[todo])
+        while True:  # runs whose states still depend on their far past: each from its first open chunk on
+            open_ = whole[used[whole] != state[whole - 1]]
+            if not len(open_):
+                break
+            first = open_[~np.isin(open_ - 1, open_)]
+            used[first] = state[first - 1]
+            state[first] = lead_in(first, used[first])
+        rest = np.flatnonzero(known & (lead > 0))
+        if len(rest):
+            lead_in(rest, state[rest - 1])
         return emit.T.reshape(-1)[:n]
 
     def counts(self, data: np.ndarray, offsets: np.ndarray, chunk: int = 256) -> np.ndarray:

@@ -193,6 +193,7 @@ def test_transducer_on_random_strings():
 
     r = random.Random(9)
     texts = ["".join(r.choice("ab c'\n\tstrevlm.1é–日  -=_") for _ in range(r.randint(0, 300))) for _ in range(400)]
+    texts += ["".join(r.choice(x) for _ in range(9000)) for x in ("abcdefghij", "z", "ab", "-=_", "0123456789", "é日")] + ["qrstu" * 1500 + " " + "t" * 4000]
     texts += ["  ", "x\n", " \n a", "'s's''t", "-" * 700, "a<|endoftext|><|endoftext|> b", "<|endoftext"]
     library = Tokenizer.from_file(BPE)
     data, off = text_bytes(pa.array(texts))
