@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .shared import slices, text_bytes
+from .shared import slices, text_bytes, tidied
 
 U64 = np.uint64
 FOUND = "bigint, item_id bigint, start_word bigint, n_words bigint, hamming bigint, similarity double"
@@ -173,9 +173,9 @@ def contaminated(docs: DataFrame, items: DataFrame, similarity: float = 0.8, k:
     for row in held.toLocalIterator():
         block.append(tuple(row))
         if len(block) == block_items:
-            part = named.mapInArrow(runner(block), f"{id_col} {FOUND}")
+            part = named.mapInArrow(tidied(runner(block)), f"{id_col} {FOUND}")
             out, block = part if out is None else out.union(part), []
     if block or out is None:
-        part = named.mapInArrow(runner(block), f"{id_col} {FOUND}")
+        part = named.mapInArrow(tidied(runner(block)), f"{id_col} {FOUND}")
         out = part if out is None else out.union(part)
     return out

@@ -25,7 +25,7 @@ Sets are compared by 64-bit hashes of their shingles; equal sets are one node.
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -40,6 +40,8 @@ from .components import components
 from .shared import BROADCAST_ROWS, slices, small_batches, staged, text_bytes, tidied
 
 U64 = np.uint64
+#: From pairs (a, b) to (node, set) of their ends.
+SetsOf = Callable[[DataFrame], DataFrame]
 #: Rows of a list that may meet in one task; longer ones are dealt over several.
 LONG_LIST = 500
 #: Comparisons with one set that may meet in one task.
@@ -140,16 +142,6 @@ def _set_maker(k: int):
     return tidied(run)
 
 
-def _lists(prefixes: DataFrame) -> DataFrame:
-    """(token, node, n, at) of the lists that more than one set is in; entries of long lists are kept unseen, so that none meets in one task."""
-    entries = prefixes.select("node", "n", "short", F.posexplode("prefix").alias("at", "token"))
-    deal = F.when(F.col("at") < F.col("short"), 0).otherwise(1 + F.pmod("node", F.lit(1 << 20)))
-    entries = entries.select("token", "node", (F.col("n") * (1 << 31) + F.col("at")).alias("spot"), deal.alias("deal"))
-    together = Window.partitionBy("token", "deal")
-    shared = entries.withColumn("least", F.min("node").over(together)).withColumn("most", F.max("node").over(together))
-    return shared.where("deal > 0 or least <> most").select("token", "node", F.shiftright("spot", 31).alias("n"), F.col("spot").bitwiseAND(F.lit((1 << 31) - 1)).cast("int").alias("at"))
-
-
 class Threshold:
     """SQL of what a similarity of num / den demands of sets of n_a and n_b elements."""
 
@@ -166,6 +158,18 @@ class Threshold:
         return F.floor(F.log(F.expr(f"double({n})")) / math.log(self.den / self.num)) if self.num < self.den else F.expr(f"bigint({n})")
 
 
+def _lists(prefixes: DataFrame, t: Threshold) -> DataFrame:
+    """(token, node, n, at) of entries whose list has another one of a size that may link; those of long lists are kept unseen, so that none meets in one task."""
+    entries = prefixes.select("node", "n", "short", F.posexplode("prefix").alias("at", "token"))
+    deal = F.when(F.col("at") < F.col("short"), 0).otherwise(1 + F.pmod("node", F.lit(1 << 20)))
+    entries = entries.select("token", "node", (F.col("n") * (1 << 31) + F.col("at")).alias("spot"), deal.alias("deal"))
+    by_size = Window.partitionBy("token", "deal").orderBy("spot")
+    size = lambda spot: F.shiftright(spot, 31)
+    near = entries.withColumn("less", size(F.lag("spot").over(by_size))).withColumn("more", size(F.lead("spot").over(by_size))).withColumn("n", size(F.col("spot")))
+    fits = f"deal > 0 or less * {t.den} >= n * {t.num} or n * {t.den} >= more * {t.num}"  # the sizes next to it are the nearest ones
+    return near.where(fits).select("token", "node", "n", F.col("spot").bitwiseAND(F.lit((1 << 31) - 1)).cast("int").alias("at"))
+
+
 def _small(df: DataFrame) -> DataFrame:
     """A staged table of a few numbers per row, sent to all tasks while its rows are few enough."""
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
@@ -181,10 +185,10 @@ def _beside(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return own.join(dealt, ["b", "deal"]).drop("deal")
 
 
-def _compared(pairs: DataFrame, sets: DataFrame, t: Threshold) -> DataFrame:
+def _compared(pairs: DataFrame, sets_of: SetsOf, t: Threshold) -> DataFrame:
     """(a, b, far, linked): elements that are in one of the two sets alone, and whether the sets link."""
     common = F.size(F.array_intersect("set_a", "set_b"))
-    both = _beside(pairs, sets).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
+    both = _beside(pairs, sets_of(pairs)).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
     return both.select("a", "b", F.expr("n_a + n_b - 2 * common").alias("far"), F.expr(f"common * {t.den} >= {t.num} * (n_a + n_b - common)").alias("linked"))
 
 
@@ -231,14 +235,14 @@ def _untried(pairs: DataFrame, done: DataFrame) -> DataFrame:
     return pairs.join(done.select("a", "b").union(done.select("b", "a")), ["a", "b"], "left_anti")
 
 
-def _linked(lists: DataFrame, sets: DataFrame, t: Threshold, rounds: int = 2) -> tuple[DataFrame, DataFrame]:
+def _linked(lists: DataFrame, sets_of: SetsOf, t: Threshold, rounds: int = 2) -> tuple[DataFrame, DataFrame]:
     """(links, (node, shared)): links (a, b) that connect what all links do, and in how many lists a set is."""
     shared = staged(lists.groupBy("node").agg(F.count("*").alias("shared")), "join-shared")
     done, labels, seen = None, None, None
     for _ in range(rounds):  # sets in no component yet meet a pivot of their own
         pairs = _tries(_labelled(lists, labels), shared, t)
         pairs = staged(pairs if done is None else _untried(pairs, done), "join-tries")
-        found = staged(_compared(pairs, sets, t), "join-tried")
+        found = staged(_compared(pairs, sets_of, t), "join-tried")
         if seen is None:  # the pivot of most lists that a set was compared with
             bases = found.join(shared.select(F.col("node").alias("b"), "shared"), "b").groupBy(F.col("a").alias("node")).agg(F.max(F.struct("shared", "b", "far")).alias("p"))
             seen = staged(bases.select("node", F.col("p.b").alias("base"), F.col("p.far").alias("far")), "join-bases")
@@ -248,14 +252,14 @@ def _linked(lists: DataFrame, sets: DataFrame, t: Threshold, rounds: int = 2) ->
             break
         labels = components(done.where("linked").select("a", "b"), "join-labels")
     left = staged(_untried(_rest(_labelled(lists, labels), seen, t), done), "join-rest")
-    last = staged(_compared(left, sets, t), "join-tried")
+    last = staged(_compared(left, sets_of, t), "join-tried")
     return done.union(last).where("linked").select("a", "b"), shared
 
 
-def _differences(families: DataFrame, sets: DataFrame, t: Threshold) -> DataFrame:
+def _differences(families: DataFrame, sets_of: SetsOf, t: Threshold) -> DataFrame:
     """Per set of a family: its size, and its difference to the base."""
     pairs = staged(families.select(F.col("node").alias("a"), F.col("base").alias("b"), "family"), "join-families")
-    both = _beside(pairs, sets).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
+    both = _beside(pairs, sets_of(pairs)).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
     most = f"cast(floor((n + floor(n * {t.den} / {t.num})) * {t.den - t.num} / {t.den + t.num}) as bigint)"  # to any set that it links with
     sized = both.select(F.col("a").alias("node"), "family", F.size("set_a").cast("bigint").alias("n"), F.size("diff").cast("bigint").alias("far"), "diff")
     return sized.withColumn("most", F.expr(most))
@@ -340,13 +344,17 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     ranks, long = _ranks(texts, k, shingles)
     held = docs.sparkSession.sparkContext.broadcast(ranks)
     prefixes = texts.mapInArrow(_prefixer(k, num, den, held, long), "node bigint, n bigint, short int, prefix array<bigint>")
-    lists = staged(_lists(prefixes), "join-lists")
+    lists = staged(_lists(prefixes, t), "join-lists")
+
+    def sets_of(pairs: DataFrame) -> DataFrame:
+        """The sets of the ends of pairs, from their texts: the others, most of all, are never stored."""
+        ends = staged(pairs.select("a").union(pairs.select("b")).toDF("node").distinct().join(nodes, "node").select("node", "rep", "print"), "join-ends")
+        found = staged(rows_of(ends, "inner").select("node", "text").mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
+        if found.count() > ends.count():  # rows that repeat in id and text
+            found = staged(found.groupBy("node").agg(F.first("set").alias("set")), "join-sets")
+        return found
 
-    wanted = staged(lists.select("node").distinct().join(nodes, "node"), "join-wanted")
-    sets = staged(rows_of(wanted.select("node", "rep", "print"), "inner").select("node", "text").mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
-    if sets.count() > wanted.count():  # rows that repeat in id and text
-        lists, sets = staged(lists.distinct(), "join-lists"), staged(sets.groupBy("node").agg(F.first("set").alias("set")), "join-sets")
-    links, shared = _linked(lists, sets, t)
+    links, shared = _linked(lists, sets_of, t)
     final = staged(components(links, "join-components"), "join-components")
 
     group = nodes.join(final, "node", "left").withColumn("component", F.coalesce("component", "node"))
@@ -355,9 +363,9 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     if count_links:
         base = final.join(shared, "node").groupBy("component").agg(F.max_by("node", F.struct("shared", "node")).alias("base"))
         families = final.join(base, "component").withColumnRenamed("component", "family")
-        found = staged(_differences(families, sets, t), "join-differences")
+        found = staged(_differences(families, sets_of, t), "join-differences")
         overlaps = staged(_overlaps(found, t), "join-overlaps")
-        degree = _degrees(found, overlaps, wanted.select("node", "texts"), t)
+        degree = _degrees(found, overlaps, nodes.select("node", "texts"), t)
         where = where.join(degree, "node", "left").withColumn("n_links", F.coalesce("linked", F.lit(0)) + F.col("texts") - 1)
     more = [*([F.coalesce("n_links", F.lit(0)).alias("n_links")] if count_links else []), *(["print", "component"] if by_text else [])]
     return members.join(where.drop("print"), "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), *more)

@@ -19,7 +19,7 @@ from pyspark.sql.window import Window
 
 from . import kernels as K
 from .pretokens import Splitter
-from .shared import slices, text_bytes
+from .shared import slices, text_bytes, tidied
 from .wavelet import WaveletMatrix, build
 
 SHARD = "part int, seq int, doc_ids array<bigint>, counts array<bigint>, n_tokens bigint, matrix binary"
@@ -163,7 +163,7 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int =
     named = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ordered = named.repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id", "text")
-    ordered.mapInArrow(_writer(tokenizer, end_id, shard_tokens), SHARD).write.option("compression", "none").parquet(path)
+    ordered.mapInArrow(tidied(_writer(tokenizer, end_id, shard_tokens)), SHARD).write.option("compression", "none").parquet(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
@@ -182,7 +182,7 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
     shards = spark.read.schema(SHARD).parquet(path)
     order = Window.orderBy("part", "seq").rowsBetween(Window.unboundedPreceding, -1)
     before = shards.select("part", "seq", "n_tokens").withColumn("before", F.coalesce(F.sum("n_tokens").over(order), F.lit(0))).drop("n_tokens")
-    rows = shards.select("part", "seq", "doc_ids", "counts", "matrix").mapInArrow(run, "part int, seq int, doc_id bigint, within bigint, n_tokens bigint, ids_crc32 bigint")
+    rows = shards.select("part", "seq", "doc_ids", "counts", "matrix").mapInArrow(tidied(run), "part int, seq int, doc_id bigint, within bigint, n_tokens bigint, ids_crc32 bigint")
     return rows.join(before, ["part", "seq"]).select("doc_id", (F.col("before") + F.col("within")).alias("start"), "n_tokens", "ids_crc32")
 
 
