@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-DEFAULT_SHARED_DIR = "/tmp/checkpoints"
+LOCAL_DIR = "/tmp/checkpoints"
 #: Rows up to which a DataFrame of a few numbers per row may be broadcast.
 BROADCAST_ROWS = 4_000_000
 
@@ -21,11 +21,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: `spark.checkpoint.dir`, else a default for tests."""
+    """The folder all executors share: `spark.checkpoint.dir`. Only a session on one machine does without."""
     held = spark.sparkContext._jsc.sc().getCheckpointDir()
     if held.isDefined():
         return held.get()
-    spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or DEFAULT_SHARED_DIR)
+    path = spark.conf.get("spark.checkpoint.dir", None)
+    if not path and spark.sparkContext.master.split("[")[0] != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    spark.sparkContext.setCheckpointDir(path or LOCAL_DIR)
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
