@@ -32,21 +32,23 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
-#: Rows that go to Python at a time while a result is staged: texts of any usual length then take a few megabytes.
-BATCH_ROWS = 1000
-BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+#: Rows and bytes that go to Python at a time while a result is staged: a batch then takes a few megabytes, long texts or not.
+SMALL_BATCHES = {"spark.sql.execution.arrow.maxRecordsPerBatch": 1000, "spark.sql.execution.arrow.maxBytesPerBatch": 8 << 20}
 
 
 @contextmanager
 def small_batches(spark: SparkSession):
-    """Runs what is planned inside with at most BATCH_ROWS rows a batch, and puts the session's own number back."""
-    own = spark.conf.get(BATCH)
-    if not 0 < int(own) <= BATCH_ROWS:
-        spark.conf.set(BATCH, str(BATCH_ROWS))
+    """Runs what is planned inside with batches of at most SMALL_BATCHES, and puts the session's own limits back. A text beyond the bytes is a batch by itself."""
+    own = {key: spark.conf.get(key) for key in SMALL_BATCHES}
+    for key, most in SMALL_BATCHES.items():
+        held = own[key].removesuffix("b")
+        if not held.isdecimal() or not 0 < int(held) <= most:  # a limit with another unit is replaced as well
+            spark.conf.set(key, str(most))
     try:
         yield
     finally:
-        spark.conf.set(BATCH, own)
+        for key, value in own.items():
+            spark.conf.set(key, value)
 
 
 def staged(df: DataFrame, name: str) -> DataFrame:

@@ -19,7 +19,7 @@ from pyspark.sql.window import Window
 
 from . import kernels as K
 from .pretokens import Splitter
-from .shared import slices, text_bytes, tidied
+from .shared import slices, small_batches, text_bytes, tidied
 from .wavelet import WaveletMatrix, build
 
 SHARD = "part int, seq int, doc_ids array<bigint>, counts array<bigint>, n_tokens bigint, matrix binary"
@@ -28,7 +28,7 @@ SHARD = "part int, seq int, doc_ids array<bigint>, counts array<bigint>, n_token
 class Encoder:
     """Ids of texts by the tokenizer library, which sees each different pre-token once while it is kept."""
 
-    def __init__(self, path: str, keep: int = 2_000_000):
+    def __init__(self, path: str, keep: int = 500_000):
         self.splitter = Splitter(path)
         self.keep = keep
         self.size = 1 << (2 * keep - 1).bit_length()
@@ -163,7 +163,8 @@ def write_token_files(docs: DataFrame, path: str, tokenizer: str, end_id: int =
     named = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ordered = named.repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id", "text")
-    ordered.mapInArrow(tidied(_writer(tokenizer, end_id, shard_tokens)), SHARD).write.option("compression", "none").parquet(path)
+    with small_batches(docs.sparkSession):
+        ordered.mapInArrow(tidied(_writer(tokenizer, end_id, shard_tokens)), SHARD).write.option("compression", "none").parquet(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
