@@ -134,7 +134,9 @@ def cutoffs(good: DataFrame, stratum: str, limit: float, error: float) -> DataFr
 def judged(docs: DataFrame, labels: DataFrame, stratum: str = "lang", limit: float = 0.005, error: float = 0.05, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id, the counts of `measured`, base_failed, failed_rules, kept.
 
-    kept: the base rules pass and no rule of the document's stratum rejects it. `labels` has
+    kept: the base rules pass and no rule of the document's stratum rejects it. `limit` holds
+    for each rule by itself: the rules of a stratum together may falsely reject up to as many
+    times `limit` as there are rules. `labels` has
     the id and quality (1: good); good documents that pass the base rules are the holdout. A
     stratum without enough of them has no cutoffs and loses nothing to the rules. Null texts
     have no words (they fail the base); a null stratum is a stratum; repeated rows are kept

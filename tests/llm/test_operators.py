@@ -527,3 +527,31 @@ def test_number_of_links(spark, k, num, den):
     docs = spark.createDataFrame(data, "doc_id bigint, text string").repartition(3)
     assert {x["doc_id"]: x["n_links"] for x in similar_documents(docs, k, num, den).collect()} == want
     assert max(want.values()) > 20
+
+
+def test_small_batches_are_bounded_by_rows_and_bytes(spark):
+    import pyarrow as pa
+
+    from pathrank.llm.shared import SMALL_BATCHES, small_batches
+
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.num_rows]), pa.array([b.nbytes])], ["n", "size"])
+
+    def found(df):
+        return df.mapInArrow(sizes, "n bigint, size bigint").collect()
+
+    rows, most = SMALL_BATCHES.values()
+    before = {key: spark.conf.get(key) for key in SMALL_BATCHES}
+    many = spark.range(0, 4 * rows, 1, 1).selectExpr("id", "'x' as text")
+    long = spark.range(0, 30, 1, 1).selectExpr("id", "repeat('x', 1000000) as text")
+    with small_batches(spark):
+        assert [r["n"] for r in found(many)] == [rows] * 4
+        got = found(long)
+    assert sum(r["n"] for r in got) == 30 and len(got) > 1
+    assert max(r["size"] for r in got) <= most + 2_000_000  # the row that passes the limit is in it
+    assert found(spark.range(0).selectExpr("id", "'x' as text")) == []
+    assert {key: spark.conf.get(key) for key in SMALL_BATCHES} == before
+    with pytest.raises(ZeroDivisionError), small_batches(spark):
+        1 / 0  # noqa: B018
+    assert {key: spark.conf.get(key) for key in SMALL_BATCHES} == before
