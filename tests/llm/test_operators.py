@@ -454,6 +454,29 @@ def test_toxicity_held_out(spark):
     assert hit / sum(r["predicted"] for r in held) > 0.8
 
 
+def test_toxicity_learns_from_every_labelled_row(spark):
+    """A word in 12 toxic texts of 9,000, copies that say nothing more, and texts whose rows disagree; `fit` has all in memory."""
+    from pathrank.llm.toxicity import alone, fit, low_of, print_of, scored, train
+
+    r = random.Random(3)
+    calm = ["".join(r.choice("aeilnorst") for _ in range(6)) for _ in range(2000)]
+    data = [(" ".join(r.choice(calm) for _ in range(12)) + (" idi0t" if i < 900 else " kwyxzzab" if i < 912 else ""), int(i < 912)) for i in range(9000)]
+    crowd = [r.choice(calm) for _ in range(80)]
+    for i in range(1200):  # copies of one text, all toxic: no sign of what its words mean
+        data.append((" ".join([*crowd[:i % 40], f"x{i}", *crowd[i % 40:]]), 1))
+    data += [(data[0][0], 0), (data[0][0], 1), (data[8000][0], 0), (data[8000][0], 1), (data[8000][0], 0), ("", 1), (None, None)]
+    docs = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(data)], "doc_id bigint, text string").repartition(5)
+    labels = spark.createDataFrame([(i, x) for i, (_, x) in enumerate(data)], "doc_id bigint, toxic int").repartition(3)
+    model, held = train(docs, labels), fit([x for x in data if x[1] is not None])
+    assert model.lexicon == held.lexicon and model.rest == held.rest and model.chars.three == held.chars.three
+    tried = [(1, "the idiot"), (2, "a KWYXZZAB here"), (3, " ".join(crowd)), (4, " ".join(calm[:50]))]
+    got = {x["doc_id"]: x["predicted"] for x in scored(spark.createDataFrame(tried, "doc_id bigint, text string"), model).collect()}
+    assert got == {1: 1, 2: 1, 3: 0, 4: 0}
+    copies = [(print_of(t), 1, low_of(t)) for t, _ in data[9000:10200]]
+    assert len(alone(copies)) < 30 and min(copies)[0] in alone(copies)
+    assert train(docs, labels.where("toxic = 1")).rest == 1.0 and train(docs.where("doc_id < 0"), labels).rest == 0.0
+
+
 def test_chat_format(spark):
     from pathrank.llm.chat_format import CONTROL, escaped, format_conversations, under_mask, unescaped
 
