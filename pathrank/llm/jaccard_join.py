@@ -40,7 +40,7 @@ from .components import components
 from .shared import BROADCAST_ROWS, slices, small_batches, staged, text_bytes, tidied
 
 U64 = np.uint64
-#: From pairs (a, b) to (node, set) of their ends.
+#: From (node) to (node, set), made from the texts each time that it runs.
 SetsOf = Callable[[DataFrame], DataFrame]
 #: Rows of a list that may meet in one task; longer ones are dealt over several.
 LONG_LIST = 500
@@ -175,20 +175,20 @@ def _small(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
-def _beside(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (a, b, ...) with both sets; those of a much compared b are dealt over several tasks. Of the sets only those of the pairs move."""
+def _beside(pairs: DataFrame, sets_of: SetsOf) -> DataFrame:
+    """The pairs (a, b, ...) with both sets; those of a much compared b are dealt over several tasks. Of the sets only those of the pairs move, straight from the texts: to store them takes more disk than to make those of both sides."""
     often = staged(pairs.groupBy("b").agg(F.ceil(F.count("*") / COMPARED).alias("deals")), "join-often")
-    held = sets.select(F.col("node").alias("b"), F.col("set").alias("set_b")).join(_small(often), "b")
+    held = sets_of(often.select(F.col("b").alias("node"))).select(F.col("node").alias("b"), F.col("set").alias("set_b")).join(_small(often), "b")
     dealt = held.select("b", "set_b", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("deals") - 1)).alias("deal"))
     placed = staged(pairs.join(_small(often), "b").withColumn("deal", F.pmod("a", "deals")).drop("deals"), "join-placed")
-    own = sets.select(F.col("node").alias("a"), F.col("set").alias("set_a")).join(_small(placed), "a")
+    own = sets_of(placed.select(F.col("a").alias("node")).distinct()).select(F.col("node").alias("a"), F.col("set").alias("set_a")).join(_small(placed), "a")
     return own.join(dealt, ["b", "deal"]).drop("deal")
 
 
 def _compared(pairs: DataFrame, sets_of: SetsOf, t: Threshold) -> DataFrame:
     """(a, b, far, linked): elements that are in one of the two sets alone, and whether the sets link."""
     common = F.size(F.array_intersect("set_a", "set_b"))
-    both = _beside(pairs, sets_of(pairs)).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
+    both = _beside(pairs, sets_of).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
     return both.select("a", "b", F.expr("n_a + n_b - 2 * common").alias("far"), F.expr(f"common * {t.den} >= {t.num} * (n_a + n_b - common)").alias("linked"))
 
 
@@ -259,7 +259,7 @@ def _linked(lists: DataFrame, sets_of: SetsOf, t: Threshold, rounds: int = 2) ->
 def _differences(families: DataFrame, sets_of: SetsOf, t: Threshold) -> DataFrame:
     """Per set of a family: its size, and its difference to the base."""
     pairs = staged(families.select(F.col("node").alias("a"), F.col("base").alias("b"), "family"), "join-families")
-    both = _beside(pairs, sets_of(pairs)).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
+    both = _beside(pairs, sets_of).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
     most = f"cast(floor((n + floor(n * {t.den} / {t.num})) * {t.den - t.num} / {t.den + t.num}) as bigint)"  # to any set that it links with
     sized = both.select(F.col("a").alias("node"), "family", F.size("set_a").cast("bigint").alias("n"), F.size("diff").cast("bigint").alias("far"), "diff")
     return sized.withColumn("most", F.expr(most))
@@ -346,13 +346,12 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     prefixes = texts.mapInArrow(_prefixer(k, num, den, held, long), "node bigint, n bigint, short int, prefix array<bigint>")
     lists = staged(_lists(prefixes, t), "join-lists")
 
-    def sets_of(pairs: DataFrame) -> DataFrame:
-        """The sets of the ends of pairs, from their texts: the others, most of all, are never stored."""
-        ends = staged(pairs.select("a").union(pairs.select("b")).toDF("node").distinct().join(nodes, "node").select("node", "rep", "print"), "join-ends")
-        found = staged(rows_of(ends, "inner").select("node", "text").mapInArrow(_set_maker(k), "node bigint, set array<bigint>"), "join-sets")
-        if found.count() > ends.count():  # rows that repeat in id and text
-            found = staged(found.groupBy("node").agg(F.first("set").alias("set")), "join-sets")
-        return found
+    repeats = members.groupBy(id_col, "print").count().where("count > 1").limit(1).count() > 0  # rows that repeat in id and text
+
+    def sets_of(wanted: DataFrame) -> DataFrame:
+        ends = staged(wanted.join(nodes, "node").select("node", "rep", "print"), "join-ends")
+        found = rows_of(ends, "inner").select("node", "text").mapInArrow(_set_maker(k), "node bigint, set array<bigint>")
+        return found.groupBy("node").agg(F.first("set").alias("set")) if repeats else found
 
     links, shared = _linked(lists, sets_of, t)
     final = staged(components(links, "join-components"), "join-components")

@@ -82,6 +82,21 @@ def test_jaccard_join(docs):
     assert twice.where("doc_id = 500").count() == 2
 
 
+@pytest.mark.parametrize("again", [False, True])
+def test_join_stores_no_sets(spark, docs, monkeypatch, again):
+    """What is compared goes from the texts to the comparison, also where rows repeat; nothing of a set's length is stored but differences."""
+    from pathrank.llm import jaccard_join
+
+    stored = {}
+    own = jaccard_join.staged
+    monkeypatch.setattr(jaccard_join, "staged", lambda df, name: stored.setdefault(name, df.schema) and own(df, name))
+    rows = docs.where("doc_id between 100 and 160")
+    found = jaccard_join.similar_documents(rows.unionByName(rows.where("doc_id < 110")) if again else rows)
+    assert found.count() == (71 if again else 61) - 1 and found.agg(F.max("n_links")).first()[0] > 3
+    arrays = {name for name, schema in stored.items() if any(f.dataType.typeName() == "array" for f in schema)}
+    assert arrays == {"join-differences"} and "join-tried" in stored
+
+
 def test_join_of_rows_without_an_id(spark):
     from pathrank.llm.jaccard_join import similar_documents
 
