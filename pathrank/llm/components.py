@@ -5,7 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import staged
+from .shared import observed, staged
+
+
+def _kept(edges: DataFrame, name: str) -> tuple[DataFrame, dict[str, object]]:
+    """The staged edges, with their number and a sum that tell whether a round has changed them."""
+    edges, seen = observed(edges, rows=F.count("*"), sum=F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).cast("string"))
+    return staged(edges, name), seen.get
 
 
 def components(links: DataFrame, name: str = "components", rounds: int = 60) -> DataFrame:
@@ -16,16 +22,14 @@ def components(links: DataFrame, name: str = "components", rounds: int = 60) ->
     neighbour is found by a partial aggregate, so a node with many links is no hot group.
     Null ends and loops are ignored; no links give no rows.
     """
-    edges = staged(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), name)
-    seen = None
-    for _ in range(rounds):
-        both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+    edges, seen = _kept(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), name)
+    for _ in range(rounds):  # u is always the larger end
+        both = edges.union(edges.select("v", "u"))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        large = edges.join(least.withColumnRenamed("u", "v"), "v").select("u", F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(low.select("u", F.col("m").alias("v"))).distinct()
-        edges = staged(small, name)
-        now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        small = large.join(low, "u").select(F.expr("if(v = m, u, v)").alias("u"), F.col("m").alias("v")).distinct()
+        edges, now = _kept(small, name)
         if now == seen:
             break
         seen = now

@@ -37,11 +37,11 @@ from pyspark.sql.window import Window
 
 from . import kernels as K
 from .components import components
-from .shared import BROADCAST_ROWS, slices, small_batches, staged, text_bytes, tidied
+from .shared import BROADCAST_ROWS, observed, slices, small_batches, staged, text_bytes, tidied
 
 U64 = np.uint64
-#: From (node) to (node, set), made from the texts each time that it runs.
-SetsOf = Callable[[DataFrame], DataFrame]
+#: From (node, is_a, deals) to (node, deals), stored, and to (node, deals, set) of those with is_a and of those with deals, made from the texts each time that it runs.
+SetsOf = Callable[[DataFrame], tuple[DataFrame, DataFrame, DataFrame]]
 #: Rows of a list that may meet in one task; longer ones are dealt over several.
 LONG_LIST = 500
 #: Comparisons with one set that may meet in one task.
@@ -134,10 +134,10 @@ def _prefixer(k: int, num: int, den: int, ranks: Broadcast, long: int):
 def _set_maker(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo, hi, sets in _sets(batch, 1, k):
+            for lo, hi, sets in _sets(batch, 2, k):
                 at = np.cumsum([0, *map(len, sets)])
                 held = pa.LargeListArray.from_arrays(at, np.concatenate(sets).view(np.int64)).cast(pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), held], ["node", "set"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo), held], ["node", "deals", "set"])
 
     return tidied(run)
 
@@ -170,25 +170,31 @@ def _lists(prefixes: DataFrame, t: Threshold) -> DataFrame:
     return near.where(fits).select("token", "node", "n", F.col("spot").bitwiseAND(F.lit((1 << 31) - 1)).cast("int").alias("at"))
 
 
-def _small(df: DataFrame) -> DataFrame:
+def _measured(df: DataFrame, name: str, **measures: Column) -> tuple[DataFrame, dict[str, object]]:
+    """A staged table and aggregates of its rows."""
+    df, seen = observed(df, **measures)
+    return staged(df, name), seen.get
+
+
+def _sent(df: DataFrame, rows: int) -> DataFrame:
     """A staged table of a few numbers per row, sent to all tasks while its rows are few enough."""
-    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
 
 
-def _beside(pairs: DataFrame, sets_of: SetsOf) -> DataFrame:
-    """The pairs (a, b, ...) with both sets; those of a much compared b are dealt over several tasks. Of the sets only those of the pairs move, straight from the texts: to store them takes more disk than to make those of both sides."""
-    often = staged(pairs.groupBy("b").agg(F.ceil(F.count("*") / COMPARED).alias("deals")), "join-often")
-    held = sets_of(often.select(F.col("b").alias("node"))).select(F.col("node").alias("b"), F.col("set").alias("set_b")).join(_small(often), "b")
-    dealt = held.select("b", "set_b", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("deals") - 1)).alias("deal"))
-    placed = staged(pairs.join(_small(often), "b").withColumn("deal", F.pmod("a", "deals")).drop("deals"), "join-placed")
-    own = sets_of(placed.select(F.col("a").alias("node")).distinct()).select(F.col("node").alias("a"), F.col("set").alias("set_a")).join(_small(placed), "a")
-    return own.join(dealt, ["b", "deal"]).drop("deal")
+def _beside(pairs: DataFrame, rows: int, sets_of: SetsOf) -> DataFrame:
+    """The staged pairs (a, b, ...), so many rows, with both sets; those of a much compared b are dealt over several tasks. Of the sets only those of the pairs move, straight from the texts: to store them takes more disk than to make those of both sides."""
+    ends = pairs.select(F.explode(F.array(*[F.struct(F.col(c).alias("node"), F.lit(c == "b").alias("is_b")) for c in "ab"])).alias("end")).groupBy("end.node")
+    ends, own, held = sets_of(ends.agg(F.bool_or(~F.col("end.is_b")).alias("is_a"), F.ceil(F.count_if("end.is_b") / COMPARED).alias("deals")))
+    dealt = held.select(F.col("node").alias("b"), F.col("set").alias("set_b"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("deals") - 1)).alias("deal"))
+    often = _sent(ends.where("deals > 0").select(F.col("node").alias("b"), "deals"), rows)
+    placed = _sent(pairs.join(often, "b").withColumn("deal", F.pmod("a", "deals")).drop("deals"), rows)
+    return own.select(F.col("node").alias("a"), F.col("set").alias("set_a")).join(placed, "a").join(dealt, ["b", "deal"]).drop("deal")
 
 
-def _compared(pairs: DataFrame, sets_of: SetsOf, t: Threshold) -> DataFrame:
+def _compared(pairs: DataFrame, rows: int, sets_of: SetsOf, t: Threshold) -> DataFrame:
     """(a, b, far, linked): elements that are in one of the two sets alone, and whether the sets link."""
     common = F.size(F.array_intersect("set_a", "set_b"))
-    both = _beside(pairs, sets_of).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
+    both = _beside(pairs, rows, sets_of).select("a", "b", F.size("set_a").cast("bigint").alias("n_a"), F.size("set_b").cast("bigint").alias("n_b"), common.cast("bigint").alias("common"))
     return both.select("a", "b", F.expr("n_a + n_b - 2 * common").alias("far"), F.expr(f"common * {t.den} >= {t.num} * (n_a + n_b - common)").alias("linked"))
 
 
@@ -238,30 +244,29 @@ def _untried(pairs: DataFrame, done: DataFrame) -> DataFrame:
 def _linked(lists: DataFrame, sets_of: SetsOf, t: Threshold, rounds: int = 2) -> tuple[DataFrame, DataFrame]:
     """(links, (node, shared)): links (a, b) that connect what all links do, and in how many lists a set is."""
     shared = staged(lists.groupBy("node").agg(F.count("*").alias("shared")), "join-shared")
-    done, labels, seen = None, None, None
+    labelled, done, seen = _labelled(lists, None), None, None
     for _ in range(rounds):  # sets in no component yet meet a pivot of their own
-        pairs = _tries(_labelled(lists, labels), shared, t)
-        pairs = staged(pairs if done is None else _untried(pairs, done), "join-tries")
-        found = staged(_compared(pairs, sets_of, t), "join-tried")
+        pairs = _tries(labelled, shared, t)
+        pairs, of_pairs = _measured(pairs if done is None else _untried(pairs, done), "join-tries", rows=F.count("*"))
+        found, of = _measured(_compared(pairs, of_pairs["rows"], sets_of, t), "join-tried", linked=F.count_if("linked"))
         if seen is None:  # the pivot of most lists that a set was compared with
             bases = found.join(shared.select(F.col("node").alias("b"), "shared"), "b").groupBy(F.col("a").alias("node")).agg(F.max(F.struct("shared", "b", "far")).alias("p"))
             seen = staged(bases.select("node", F.col("p.b").alias("base"), F.col("p.far").alias("far")), "join-bases")
-        new = found.where("linked").limit(1).count() > 0
         done = found if done is None else done.union(found)
-        if not new:
+        if not of["linked"]:
             break
-        labels = components(done.where("linked").select("a", "b"), "join-labels")
-    left = staged(_untried(_rest(_labelled(lists, labels), seen, t), done), "join-rest")
-    last = staged(_compared(left, sets_of, t), "join-tried")
+        labelled = _labelled(lists, components(done.where("linked").select("a", "b"), "join-labels"))
+    left, of_left = _measured(_untried(_rest(labelled, seen, t), done), "join-rest", rows=F.count("*"))
+    last = staged(_compared(left, of_left["rows"], sets_of, t), "join-tried")
     return done.union(last).where("linked").select("a", "b"), shared
 
 
 def _differences(families: DataFrame, sets_of: SetsOf, t: Threshold) -> DataFrame:
-    """Per set of a family: its size, and its difference to the base."""
-    pairs = staged(families.select(F.col("node").alias("a"), F.col("base").alias("b"), "family"), "join-families")
-    both = _beside(pairs, sets_of).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
+    """Per set of a family: its size, its number of texts, and its difference to the base."""
+    pairs, of = _measured(families.select(F.col("node").alias("a"), F.col("base").alias("b"), "family", "texts"), "join-families", rows=F.count("*"))
+    both = _beside(pairs, of["rows"], sets_of).withColumn("diff", F.concat(F.array_except("set_a", "set_b"), F.array_except("set_b", "set_a")))
     most = f"cast(floor((n + floor(n * {t.den} / {t.num})) * {t.den - t.num} / {t.den + t.num}) as bigint)"  # to any set that it links with
-    sized = both.select(F.col("a").alias("node"), "family", F.size("set_a").cast("bigint").alias("n"), F.size("diff").cast("bigint").alias("far"), "diff")
+    sized = both.select(F.col("a").alias("node"), "family", "texts", F.size("set_a").cast("bigint").alias("n"), F.size("diff").cast("bigint").alias("far"), "diff")
     return sized.withColumn("most", F.expr(most))
 
 
@@ -293,13 +298,13 @@ def _overlaps(found: DataFrame, t: Threshold) -> DataFrame:
     return tried.where(f"far_a + far_b - 2 * size(array_intersect(diff_a, diff_b)) <= {allowed}").select(F.col("node_a").alias("a"), F.col("node_b").alias("b"))
 
 
-def _degrees(found: DataFrame, overlaps: DataFrame, texts: DataFrame, t: Threshold) -> DataFrame:
+def _degrees(found: DataFrame, overlaps: DataFrame, t: Threshold) -> DataFrame:
     """(node, linked): how many different texts the sets linked with each set have, over all its links.
 
     Links that the sizes of differences tell are counted by classes of (n, far); the others are pairs.
     """
     allowed = t.differ
-    own = found.where("far <= most").select("node", "family", "n", "far").join(texts, "node")
+    own = found.where("far <= most").select("node", "family", "n", "far", "texts")
     classes = own.groupBy("family", "n", "far").agg(F.sum("texts").alias("texts"))
     bars = classes.groupBy("family", F.col("n").alias("n_b")).agg(F.collect_list(F.struct("far", "texts")).alias("bars"))
     met = classes.select("family", F.col("n").alias("n_a"), "far").join(bars, "family").where(t.sizes)
@@ -308,7 +313,7 @@ def _degrees(found: DataFrame, overlaps: DataFrame, texts: DataFrame, t: Thresho
     told = told.groupBy("family", "n", "far").agg(F.sum("told").alias("told"))
     itself = F.expr(f"if(2 * far <= 2 * n - 2 * ceil({2 * t.num} * n / {t.num + t.den}), texts, 0L)")
     sure = own.join(told, ["family", "n", "far"]).select("node", (F.col("told") - itself).alias("linked"))
-    pairs = overlaps.union(overlaps.select("b", "a")).toDF("node", "other").join(texts.withColumnRenamed("node", "other"), "other").select("node", F.col("texts").alias("linked"))
+    pairs = overlaps.union(overlaps.select("b", "a")).toDF("node", "other").join(found.select(F.col("node").alias("other"), "texts"), "other").select("node", F.col("texts").alias("linked"))
     return sure.union(pairs).groupBy("node").agg(F.sum("linked").alias("linked"))
 
 
@@ -330,28 +335,29 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     """
     t = Threshold(num, den)
     named = docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text")).withColumn("print", F.xxhash64("text"))
-    members = staged(named.mapInArrow(_signer(k, id_col), f"{id_col} bigint, n_shingles bigint, node bigint, print bigint"), "join-members")
+    signed = named.mapInArrow(_signer(k, id_col), f"{id_col} bigint, n_shingles bigint, node bigint, print bigint")
+    members, of_members = _measured(signed, "join-members", shingles=F.sum("n_shingles"))
     texts_of = members.where("node is not null").groupBy("node", "print").agg(F.min(id_col).alias("rep"))
     first = F.min(F.struct(F.col("rep").isNull(), "rep", "print"))
-    nodes = staged(texts_of.groupBy("node").agg(first.alias("first"), F.count("*").alias("texts")).select("node", "first.rep", "first.print", "texts"), "join-nodes")
-    shingles = members.agg(F.sum("n_shingles")).first()[0] or 0
+    nodes, of_nodes = _measured(texts_of.groupBy("node").agg(first.alias("first"), F.count("*").alias("texts")).select("node", "first.rep", "first.print", "texts"), "join-nodes", rows=F.count("*"))
 
-    def rows_of(reps: DataFrame, how: str) -> DataFrame:
+    def rows_of(reps: DataFrame, rows: int, how: str) -> DataFrame:
         ends = reps.withColumnRenamed("print", "rep_print")
-        return named.join(F.broadcast(ends) if ends.count() <= BROADCAST_ROWS else ends, named["print"].eqNullSafe(F.col("rep_print")) & named[id_col].eqNullSafe(F.col("rep")), how)
+        return named.join(_sent(ends, rows), named["print"].eqNullSafe(F.col("rep_print")) & named[id_col].eqNullSafe(F.col("rep")), how)
 
-    texts = rows_of(nodes.select("rep", "print"), "left_semi").select("text")
-    ranks, long = _ranks(texts, k, shingles)
+    texts = rows_of(nodes.select("rep", "print"), of_nodes["rows"], "left_semi").select("text")
+    ranks, long = _ranks(texts, k, of_members["shingles"] or 0)
     held = docs.sparkSession.sparkContext.broadcast(ranks)
     prefixes = texts.mapInArrow(_prefixer(k, num, den, held, long), "node bigint, n bigint, short int, prefix array<bigint>")
     lists = staged(_lists(prefixes, t), "join-lists")
 
     repeats = members.groupBy(id_col, "print").count().where("count > 1").limit(1).count() > 0  # rows that repeat in id and text
 
-    def sets_of(wanted: DataFrame) -> DataFrame:
-        ends = staged(wanted.join(nodes, "node").select("node", "rep", "print"), "join-ends")
-        found = rows_of(ends, "inner").select("node", "text").mapInArrow(_set_maker(k), "node bigint, set array<bigint>")
-        return found.groupBy("node").agg(F.first("set").alias("set")) if repeats else found
+    def sets_of(wanted: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+        sides = ("is_a", "deals > 0")
+        ends, of = _measured(wanted.join(nodes.select("node", "rep", "print"), "node"), "join-ends", **{side: F.count_if(F.expr(side)) for side in sides})
+        found = [rows_of(ends.where(side), of[side], "inner").select("node", "deals", "text").mapInArrow(_set_maker(k), "node bigint, deals bigint, set array<bigint>") for side in sides]
+        return ends.select("node", "deals"), *[x.groupBy("node", "deals").agg(F.first("set").alias("set")) if repeats else x for x in found]
 
     links, shared = _linked(lists, sets_of, t)
     final = staged(components(links, "join-components"), "join-components")
@@ -361,10 +367,10 @@ def similar_documents(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100
     where = group.join(smallest, "component")
     if count_links:
         base = final.join(shared, "node").groupBy("component").agg(F.max_by("node", F.struct("shared", "node")).alias("base"))
-        families = final.join(base, "component").withColumnRenamed("component", "family")
+        families = final.join(base, "component").join(nodes.select("node", "texts"), "node").withColumnRenamed("component", "family")
         found = staged(_differences(families, sets_of, t), "join-differences")
         overlaps = staged(_overlaps(found, t), "join-overlaps")
-        degree = _degrees(found, overlaps, nodes.select("node", "texts"), t)
+        degree = _degrees(found, overlaps, t)
         where = where.join(degree, "node", "left").withColumn("n_links", F.coalesce("linked", F.lit(0)) + F.col("texts") - 1)
     more = [*([F.coalesce("n_links", F.lit(0)).alias("n_links")] if count_links else []), *(["print", "component"] if by_text else [])]
     return members.join(where.drop("print"), "node", "left").select(id_col, "n_shingles", F.coalesce("component_id", id_col).alias("component_id"), *more)

@@ -97,6 +97,22 @@ def test_join_stores_no_sets(spark, docs, monkeypatch, again):
     assert arrays == {"join-differences"} and "join-tried" in stored
 
 
+def test_join_runs_few_queries(spark, docs):
+    """The driver keeps threads, plans and broadcasts of every query, so rows are counted while they are stored."""
+    from pathrank.llm.jaccard_join import similar_documents
+
+    def ran():
+        spark._jsc.sc().listenerBus().waitUntilEmpty()
+        return spark._jsparkSession.sharedState().statusStore().executionsList().last().executionId()
+
+    rows = docs.where("doc_id between 100 and 160")
+    rows.count()
+    before = ran()
+    found = similar_documents(rows).agg(F.count("*"), F.max("n_links")).first()
+    assert found[0] == 60 and found[1] > 3
+    assert ran() - before <= 40
+
+
 def test_join_of_rows_without_an_id(spark):
     from pathrank.llm.jaccard_join import similar_documents
 
