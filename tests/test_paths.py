@@ -154,6 +154,50 @@ def test_betweenness_by_hand(spark):
     assert some[0] > 0 and some[5] == 0
 
 
+def betweenness_by_hand(edges):
+    near, between = neighbours(edges), Counter(dict.fromkeys(neighbours(edges), 0.0))
+    for s in near:
+        level, paths, order = {s: 0}, Counter({s: 1}), [s]
+        for v in order:
+            for u in near[v]:
+                if u not in level:
+                    level[u] = level[v] + 1
+                    order.append(u)
+                paths[u] += paths[v] * (level[u] == level[v] + 1)
+        gain = Counter()
+        for v in reversed(order):
+            for u in near[v]:
+                gain[v] += (level[u] == level[v] + 1) * paths[v] / paths[u] * (1 + gain[u])
+            between[v] += (v != s) * gain[v] / 2
+    return dict(between)
+
+
+@pytest.mark.parametrize("core_bytes", [1 << 20, 0])
+def test_betweenness_of_folded_and_merged_graphs(spark, monkeypatch, core_bytes):
+    """Trees, vertices of the same neighbours, and parts of their own, worked on in memory or by joins."""
+    monkeypatch.setattr(exact, "CORE_BYTES", core_bytes)
+    draw = np.random.default_rng(5)
+    loose = {(int(a), int(b)) for a, b in draw.integers(0, 40, (45, 2)) if a < b}
+    alike = {(100 + a, 110 + b) for a in range(3) for b in range(4)} | {(110, 120), (110, 121), (121, 122), (113, 123), (100, 130), (130, 131)}
+    ring = {(200 + i, 200 + (i + 1) % 7) for i in range(7)} | {(200, 210), (210, 211), (203, 212)}
+    edges = [*loose, *alike, *ring, (300, 301), *((400, 401 + i) for i in range(5))]
+    got = exact.betweenness(placement.canonical(spark.createDataFrame(edges, "src bigint, dst bigint"))).collect()
+    assert len(got) == len(neighbours(edges))
+    assert {r["v"]: r["betweenness"] for r in got} == pytest.approx(betweenness_by_hand(edges))
+
+
+def test_betweenness_of_many_vertices_makes_no_pairs_of_them(spark):
+    """Stars in a row, and all vertices of one side joined to all of another: results are known, pairs would be 4 * 10^8."""
+    leaf = spark.range(3, 20_003).select(F.pmod("id", F.lit(2)).alias("src"), F.col("id").alias("dst"))
+    trees = leaf.union(spark.sql("select 0L, 2L union all select 1L, 2L"))
+    got = {r["v"]: r["betweenness"] for r in exact.betweenness(trees).where("v < 3 or betweenness > 0").collect()}
+    half = 10_000
+    assert got == {2: (half + 1) ** 2, 0: half * (half - 1) / 2 + half * (half + 2), 1: half * (half - 1) / 2 + half * (half + 2)}
+    sides = spark.range(3, 20_003).crossJoin(spark.range(3).withColumnRenamed("id", "src")).select("src", F.col("id").alias("dst"))
+    got = exact.betweenness(sides).groupBy((F.col("v") < 3).alias("few")).agg(F.min("betweenness").alias("least"), F.max("betweenness").alias("most")).collect()
+    assert {r["few"]: (r["least"], r["most"]) for r in got} == {True: pytest.approx((20_000 * 19_999 / 6,) * 2), False: pytest.approx((3 / 20_000,) * 2)}
+
+
 def test_estimates_approach_exact_values(spark):
     g = queries._graph(spark, SF, "geo_small")
     held = sampler.build("split_hub", g.edges, g.n, 64)
