@@ -145,6 +145,23 @@ def test_exact_centrality(spark, name):
     assert sum(longer.values()) > sum(exact_by_hand(TOYS[name], 2).values())
 
 
+def test_last_step_of_exact_centrality_is_not_written_out(spark, monkeypatch):
+    """Every path of three vertices between 2,000 vertices and five more would be ten million rows; the results are known."""
+    rows, kept = [], exact.staged
+    monkeypatch.setattr(exact, "staged", lambda *a, **b: (rows.append((out := kept(*a, **b)).count()), out)[1])
+    sides = spark.range(5, 2_005).crossJoin(spark.range(5).withColumnRenamed("id", "src")).select("src", F.col("id").alias("dst"))
+    got = {r["v"]: r["centrality"] for r in exact.kpath(sides, 3).collect()}
+    assert max(rows) <= 20_000
+    few = 1 + 2 / 3 * 2_000 / 5 + 1 / 3  # in the first, second and third place
+    many = 1 + 2 / 3 * 5 / 2_000 + 1 / 3
+    assert [got[v] for v in (0, 4, 5, 2_004)] == pytest.approx([few, few, many, many])
+    draw = np.random.default_rng(3)
+    edges = sorted({(int(a), int(b)) for a, b in draw.integers(0, 25, (40, 2)) if a < b})
+    for kappa, source in ((2, True), (4, False), (5, True)):
+        found = {r["v"]: r["centrality"] for r in exact.kpath(spark.createDataFrame(edges, "src bigint, dst bigint"), kappa, source).collect()}
+        assert found == pytest.approx(exact_by_hand(edges, kappa, source))
+
+
 def test_betweenness_by_hand(spark):
     edges, _ = graph(spark, "path")
     assert {r["v"]: r["betweenness"] for r in exact.betweenness(edges).collect()} == {0: 0, 1: 2, 2: 2, 3: 0}
