@@ -328,6 +328,39 @@ def test_refusals_and_edges_of_the_domain(spark):
     assert sampler.sample(none, 2, 5, emit="paths").count() == 5
 
 
+def test_nearest_vectors_of_odd_and_of_many_rows(spark, monkeypatch):
+    """Equal, null, empty, zero, infinite, partly null and shorter vectors, in shares and blocks; then more rows than were once taken."""
+    draw = np.random.default_rng(9)
+    some = [[float(x) for x in v] for v in draw.integers(-2, 3, (70, 3))]
+    odd = [None, [], [0.0] * 3, [1.0, None, 2.0], [1.0, 2.0], [2.0, 4.0], [float("inf"), 1.0, 1.0], [0.5, 1.0, 1.5]]
+    rows = [*enumerate(some, 100), *enumerate(odd, 90), (None, [1.0, 2.0, 3.0])]
+
+    def cos(e, f):
+        if e is None or f is None or len(e) != len(f) or None in e + f:
+            return -2
+        if float("inf") in e + f:
+            return 2
+        size = sum(x * x for x in e) * sum(x * x for x in f)
+        return round(sum(x * y for x, y in zip(e, f, strict=True)) / size**0.5, 9) if size else -2
+
+    named = [r for r in rows if r[0] is not None]
+    want = {x: [y for _, y in sorted((-cos(e, f), y) for y, f in named if y != x)[:5]] for x, e in named}
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
+    for size in ((1 << 20, 512, 8192, 1 << 16), (700, 7, 4, 3)):
+        for name, x in zip(("NEAR_BYTES", "NEAR_ROWS", "NEAR_COLUMNS", "NEAR_PAIRS"), size, strict=True):
+            monkeypatch.setattr(graphs, name, x)
+        got = {}
+        for r in graphs._similar(lambda _: df).collect():
+            got.setdefault(r["x"], []).append(r["y"])
+        assert {k: sorted(v) for k, v in got.items()} == {k: sorted(v) for k, v in want.items()}
+    monkeypatch.undo()
+    base = draw.normal(size=(3_500, 4)).astype(np.float32)
+    many = spark.createDataFrame([(i, base[i % 3_500].tolist()) for i in range(21_000)], "vec_id bigint, embedding array<float>")
+    found = graphs._similar(lambda _: many)
+    assert found.count() == 105_000 and found.where("(x - y) % 3500 <> 0 or x = y").count() == 0
+    assert graphs._similar(lambda _: many.where("vec_id < 1")).count() == graphs._similar(lambda _: many.where("vec_id < 0")).count() == 0
+
+
 def test_helpers(spark):
     row = spark.sql("select array(1L, 5L, 3L) p, array(1L, 2L, 1L) q").select(is_simple(F.col("p")), is_simple(F.col("q")), path_edges(F.col("p"))).first()
     assert row[0] and not row[1] and [tuple(e) for e in row[2]] == [(1, 5), (3, 5)]
