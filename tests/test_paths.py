@@ -247,6 +247,16 @@ def test_planned_estimates_hold_the_error_bound(spark):
     assert sum(r["visits"] for r in edges) == sum(r["visits"] for r in got.values()) - samples
 
 
+def test_planned_estimates_of_graphs_too_large_for_memory(spark, monkeypatch):
+    """Beyond the broadcast engine's bytes the same paths are drawn by supersteps."""
+    for name in ("kpath_planned_user_type", "edge_visits_planned_trade"):
+        whole = sorted(queries.QUERIES[name](spark, SF).collect())
+        with monkeypatch.context() as m:
+            m.setattr(planner, "BROADCAST_BYTES", 1000)
+            m.setattr(sampler, "_broadcast", None)
+            assert sorted(queries.QUERIES[name](spark, SF).collect()) == whole
+
+
 def test_rankings_of_geo_take_in_every_vertex(spark):
     edges = [(r["src"], r["dst"]) for r in graphs.load(spark, SF, "geo").edges.collect()]
     near = neighbours(edges)
